@@ -19,8 +19,8 @@ from pyspark.sql import DataFrame
 
 from .common import id_text, small_batches
 
-#: Chunks that a worker remembers before it starts afresh.
-REMEMBERED = 300_000
+#: Words in each of the two generations that a worker remembers; the older one goes when the newer is full.
+REMEMBERED = 400_000
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string, n_bytes long"
 _BLANKS = r"\t-\r \x85\xa0  -     　"
 _SPLIT = regex.compile(f"[^{_BLANKS}]+")
@@ -34,31 +34,36 @@ def byte_letters() -> list[str]:
     return [chr(b if b in shown else next(spare)) for b in range(256)]
 
 
+#: A leaf without a pair that can merge.
+NONE = 1 << 62
+
+
 class PairTree:
-    """Minimum over leaves, each rank * width + place, kept as an implicit binary tree."""
+    """Minimum over leaves, each rank * width + place, kept as an implicit binary tree with its root at 1."""
 
-    def __init__(self, leaves: list[int], none: int):
-        self.base = 1 << max(0, len(leaves) - 1).bit_length()
-        self.none = none
-        self.node = [none] * self.base + leaves + [none] * (self.base - len(leaves))
-        for i in range(self.base - 1, 0, -1):
-            a, b = self.node[2 * i], self.node[2 * i + 1]
-            self.node[i] = a if a < b else b
+    __slots__ = ("base", "node")
 
-    def least(self) -> int:
-        return self.node[1]
+    def __init__(self, leaves: list[int]):
+        n = len(leaves)
+        self.base = base = 1 << (n - 1).bit_length()
+        self.node = node = [NONE] * base + leaves + [NONE] * (base - n)
+        for i in range(base - 1, 0, -1):
+            a, b = node[2 * i], node[2 * i + 1]
+            node[i] = a if a < b else b
 
     def put(self, leaf: int, value: int) -> None:
         node, i = self.node, leaf + self.base
+        if node[i] == value:
+            return
         node[i] = value
-        i >>= 1
-        while i:
-            a, b = node[2 * i], node[2 * i + 1]
-            least = a if a < b else b
-            if node[i] == least:
-                break
-            node[i] = least
+        while i > 1:
+            other = node[i ^ 1]
+            if other < value:
+                value = other
             i >>= 1
+            if node[i] == value:
+                break
+            node[i] = value
 
 
 class Bpe:
@@ -71,70 +76,82 @@ class Bpe:
         self.end = model["end_of_word_suffix"] or ""
         self.vocab: dict[str, int] = model["vocab"]
         self.names = {i: t for t, i in self.vocab.items()}
-        self.pairs: dict[tuple[int, int], tuple[int, int]] = {}
-        for rank, (a, b) in enumerate(model["merges"]):
-            self.pairs[self.vocab[a], self.vocab[b]] = rank, self.vocab[a + b]
+        self.pairs = {self.vocab[a] << 20 | self.vocab[b]: rank for rank, (a, b) in enumerate(model["merges"])}
+        self.made = [self.vocab[a + b] for a, b in model["merges"]]
         self.added = {t["content"]: t["id"] for t in spec["added_tokens"]}
         self.names |= {i: t for t, i in self.added.items()}
         self.added_split = regex.compile("(" + "|".join(map(regex.escape, self.added)) + ")")
         pattern = next(p["pattern"]["Regex"] for p in spec["pre_tokenizer"]["pretokenizers"] if p["type"] == "Split")
         self.words = regex.compile(pattern.replace(r"\s", _BLANKS))
-        self.letters = byte_letters()
-        self.seen: dict[str, tuple[str, str, int]] = {}
+        self.first = [self.vocab[x] for x in byte_letters()]
+        self.last = [self.vocab[x + self.end] for x in byte_letters()]
+        self.spelt: dict[str, tuple[str, str]] = {}
+        self.worn: dict[str, tuple[str, str]] = {}
 
     def merge(self, word: str) -> list[int]:
         """The ids of one word."""
-        at = [self.letters[b] for b in word.encode("utf-8", "replace")]
-        at[-1] += self.end
-        ids = [self.vocab[x] for x in at]
+        raw = word.encode("utf-8", "replace")
+        ids = [self.first[x] for x in raw]
+        ids[-1] = self.last[raw[-1]]
         n = len(ids)
         if n == 1:
             return ids
-        pairs, none = self.pairs, 1 << 62
+        rank_of = self.pairs.get
+        leaves = []
+        for i in range(n - 1):
+            r = rank_of(ids[i] << 20 | ids[i + 1])
+            leaves.append(NONE if r is None else r * n + i)
+        tree = PairTree(leaves)
+        node, put = tree.node, tree.put
         after, before = [*range(1, n + 1)], [*range(-1, n - 1)]
-        tree = PairTree([pairs[p][0] * n + i if (p := (ids[i], ids[i + 1])) in pairs else none for i in range(n - 1)], none)
-        while (least := tree.least()) != none:
-            i = least % n
+        while (least := node[1]) != NONE:
+            rank, i = divmod(least, n)
             j = after[i]
-            ids[i] = pairs[ids[i], ids[j]][1]
+            ids[i] = new = self.made[rank]
             ids[j] = -1
             k = after[i] = after[j]
             if j < n - 1:
-                tree.put(j, none)
+                put(j, NONE)
+            r = None
             if k < n:
                 before[k] = i
-                p = pairs.get((ids[i], ids[k]))
-                tree.put(i, p[0] * n + i if p else none)
-            else:
-                tree.put(i, none)
+                r = rank_of(new << 20 | ids[k])
+            put(i, NONE if r is None else r * n + i)
             h = before[i]
             if h >= 0:
-                p = pairs.get((ids[h], ids[i]))
-                tree.put(h, p[0] * n + h if p else none)
+                r = rank_of(ids[h] << 20 | new)
+                put(h, NONE if r is None else r * n + h)
         return [x for x in ids if x >= 0]
 
-    def chunk(self, chunk: str) -> tuple[str, str, int]:
-        """Ids and tokens of a blanks-free chunk, each joined by spaces, and their number."""
-        ids = [i for w in self.words.findall(chunk) for i in self.merge(w)]
-        if len(self.seen) >= REMEMBERED:
-            self.seen.clear()
-        out = self.seen[chunk] = " ".join(map(str, ids)), self.decode(ids), len(ids)
+    def chunk(self, chunk: str) -> tuple[str, str]:
+        """Ids and tokens of a blanks-free chunk, each joined by spaces."""
+        out = self.worn.get(chunk)
+        if out is None:
+            words = [chunk] if chunk.isalpha() else self.words.findall(chunk)
+            if len(words) == 1:
+                ids = self.merge(words[0])
+                out = " ".join(map(str, ids)), self.decode(ids)
+            else:
+                parts = [self.spelt.get(w) or self.chunk(w) for w in words]
+                out = " ".join([p[0] for p in parts]), " ".join([p[1] for p in parts])
+        if len(self.spelt) >= REMEMBERED:
+            self.worn, self.spelt = self.spelt, {}
+        self.spelt[chunk] = out
         return out
 
-    def _plain(self, text: str) -> list[tuple[str, str, int]]:
+    def _plain(self, text: str) -> list[tuple[str, str]]:
         text = unicodedata.normalize("NFC", text) if not text.isascii() else text
         text = text.replace("Σ", "σ").lower()  # letter by letter: no final sigma
-        seen, chunk = self.seen, self.chunk
-        return [seen.get(c) or chunk(c) for c in (_SPLIT.findall(text) if _CONTROL.search(text) else text.split())]
+        chunk = self.chunk
+        return [self.spelt.get(c) or chunk(c) for c in (_SPLIT.findall(text) if _CONTROL.search(text) else text.split())]
 
-    def encoded(self, text: str) -> tuple[str, str, int]:
-        """Ids and tokens of a whole text, each joined by spaces, and their number."""
+    def encoded(self, text: str) -> tuple[str, str]:
+        """Ids and tokens of a whole text, each joined by spaces."""
         if "<|" in text:
-            parts = [p for i, x in enumerate(self.added_split.split(text)) for p in (self._plain(x) if i % 2 == 0 else [(str(self.added[x]), x, 1)])]
+            parts = [p for i, x in enumerate(self.added_split.split(text)) for p in ([(str(self.added[x]), x)] if i % 2 else self._plain(x))]
         else:
             parts = self._plain(text)
-        parts = [p for p in parts if p[2]]
-        return " ".join([p[0] for p in parts]), " ".join([p[1] for p in parts]), sum([p[2] for p in parts])
+        return " ".join([p[0] for p in parts]), " ".join([p[1] for p in parts])
 
     def encode(self, text: str) -> list[int]:
         return [int(x) for x in self.encoded(text)[0].split()]
@@ -163,9 +180,9 @@ def encode_documents(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", t
         for batch in batches:
             out: dict[str, list] = {n: [] for n in ("n_tokens", "ids_sha256", "decoded_sha256", "n_bytes") + (("ids", "decoded") if ids else ())}
             for text in batch.column("text").to_pylist():
-                joined, decoded, n = model.encoded(text or "")
+                joined, decoded = model.encoded(text or "")
                 raw = decoded.encode()
-                out["n_tokens"].append(n)
+                out["n_tokens"].append(joined.count(" ") + 1 if joined else 0)
                 out["ids_sha256"].append(hashlib.sha256(joined.encode()).hexdigest())
                 out["decoded_sha256"].append(hashlib.sha256(raw).hexdigest())
                 out["n_bytes"].append(len(raw))
