@@ -6,10 +6,12 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, sharding
+from . import bpe, flac, licenses, pii, sharding
 from .common import table
 
 SHARDS = 40
+#: A stand-in: users pass a secret of their own.
+PSEUDONYM_KEY = b"example key, not a secret"
 
 
 def vocabulary(name: str = "word_bpe_49k.json") -> str:
@@ -23,10 +25,22 @@ def op1_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode_documents(table(spark, sf_dir, "documents"), vocabulary())
 
 
+def op6_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.pseudonymise_documents(table(spark, sf_dir, "documents"), PSEUDONYM_KEY)
+
+
+def op7_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.scan_documents(table(spark, sf_dir, "documents"))
+
+
 def op9_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.assign(table(spark, sf_dir, "documents"), sharding.SlotMap.even(SHARDS))
 
 
+def op10_flac(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return flac.store_documents(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {n: f for n, f in globals().items() if n[:2] == "op" and n[2].isdigit()}
 
