@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, decontam, flac, jaccard, langid, licenses, linededup, pii, sharding
+from . import bpe, decontam, flac, jaccard, langid, licenses, linededup, pii, sharding, substrings
 from .common import table
 
 SHARDS = 40
@@ -37,6 +37,10 @@ def op4_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontam.contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op5_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substrings.remove_repeats(table(spark, sf_dir, "documents"))
+
+
 def op6_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.pseudonymise_documents(table(spark, sf_dir, "documents"), PSEUDONYM_KEY)
 
