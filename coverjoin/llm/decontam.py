@@ -153,16 +153,22 @@ class Detector:
         return sorted(best.values())
 
 
+def _item_blocks(benchmark: DataFrame, item_col: str, item_text_col: str) -> Iterator[list[tuple[int, str | None]]]:
+    """The items in blocks of about ITEM_BLOCK, which bounds what is broadcast at once."""
+    items = benchmark.select(F.col(item_col).cast("long").alias("item_id"), F.col(item_text_col).cast("string").alias("item")).distinct()
+    blocks = max(1, -(-items.count() // ITEM_BLOCK))
+    for b in range(blocks):
+        rows = items.where(F.pmod(F.xxhash64("item_id", "item"), F.lit(blocks)) == b).collect()
+        yield sorted(((r[0], r[1]) for r in rows), key=str)
+
+
 def contaminated(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, radius: int = RADIUS, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text") -> DataFrame:
     """One row per document and item whose text it holds: the best window, its similarity and its fingerprint's distance."""
     spark = docs.sparkSession
     small_batches(spark)
-    items = benchmark.select(F.col(item_col).cast("long").alias("item_id"), F.col(item_text_col).cast("string").alias("item"))
-    blocks = max(1, -(-items.count() // ITEM_BLOCK))
     source, out = id_text(docs, id_col, text_col), None
-    for b in range(blocks):
-        rows = items.where(F.pmod(F.xxhash64("item_id", "item"), F.lit(blocks)) == b).distinct().collect()  # about ITEM_BLOCK rows
-        shipped = spark.sparkContext.broadcast(sorted(((r[0], r[1]) for r in rows), key=str))
+    for items in _item_blocks(benchmark, item_col, item_text_col):
+        shipped = spark.sparkContext.broadcast(items)
 
         def run(batches: Iterator[pa.RecordBatch], shipped=shipped) -> Iterator[pa.RecordBatch]:
             detector = Detector(shipped.value, threshold, radius)
@@ -177,7 +183,17 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, threshold: float = THRES
     return out
 
 
-def clean(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
-    """The documents that hold no item, all columns kept. Ids of documents that do go through a join, whatever their number."""
-    found = contaminated(docs, benchmark, **options).select("doc_id").distinct()
-    return docs.join(found, docs[options.get("id_col", "doc_id")].eqNullSafe(found["doc_id"]), "left_anti")
+def clean(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, radius: int = RADIUS, text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text") -> DataFrame:
+    """The documents that hold no item, all columns as they are; nothing is shuffled."""
+    spark = docs.sparkSession
+    small_batches(spark)
+    for items in _item_blocks(benchmark, item_col, item_text_col):
+        shipped = spark.sparkContext.broadcast(items)
+
+        def run(batches: Iterator[pa.RecordBatch], shipped=shipped) -> Iterator[pa.RecordBatch]:
+            detector = Detector(shipped.value, threshold, radius)
+            for batch in batches:
+                yield batch.filter(pa.array([not detector.scan(t) for t in batch.column(text_col).to_pylist()], pa.bool_()))
+
+        docs = docs.mapInArrow(run, docs.schema)
+    return docs

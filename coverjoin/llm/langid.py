@@ -11,7 +11,7 @@ parsed whole; rows are independent; without labelled text every document is ``un
 from __future__ import annotations
 
 import re
-from collections.abc import Callable, Iterator
+from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
@@ -167,26 +167,46 @@ def sample(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang
 _READY: dict[int, CrossParser] = {}
 
 
+def _ready(shipped: tuple[int, dict[str, list[str]]]) -> CrossParser:
+    """One parser for all tasks of a worker."""
+    key, texts = shipped
+    if key not in _READY:
+        _READY.clear()
+        _READY[key] = CrossParser(texts)
+    return _READY[key]
+
+
+def _shipped(docs: DataFrame, samples: dict[str, list[str]]):
+    return docs.sparkSession.sparkContext.broadcast((hash(tuple((k, tuple(v)) for k, v in sorted(samples.items()))), samples))
+
+
 def predict_documents(docs: DataFrame, samples: dict[str, list[str]], id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     small_batches(docs.sparkSession)
-    key = hash(tuple((k, tuple(v)) for k, v in sorted(samples.items())))
-    shipped = docs.sparkSession.sparkContext.broadcast((key, samples))
+    shipped = _shipped(docs, samples)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        key, texts = shipped.value
-        if key not in _READY:
-            _READY.clear()
-            _READY[key] = CrossParser(texts)
-        predict: Callable = _READY[key].predict
+        predict = _ready(shipped.value).predict
         for batch in batches:
-            if not batch.num_rows:
-                continue
             made = [predict(t) for t in batch.column("text").to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id")] + [pa.array(c, t) for c, t in zip(zip(*made), (pa.string(), pa.float64(), pa.float64()))], names=["doc_id", "lang_pred", "score", "phrases_per_letter"])
+            columns = zip(*made) if made else ((), (), ())
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id")] + [pa.array(c, t) for c, t in zip(columns, (pa.string(), pa.float64(), pa.float64()))], names=["doc_id", "lang_pred", "score", "phrases_per_letter"])
 
     return id_text(docs, id_col, text_col).mapInArrow(run, SCHEMA)
 
 
+def keep_identified(docs: DataFrame, samples: dict[str, list[str]], text_col: str = "text") -> DataFrame:
+    """The documents that have a language, all columns as they are; nothing is shuffled."""
+    small_batches(docs.sparkSession)
+    shipped = _shipped(docs, samples)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        predict = _ready(shipped.value).predict
+        for batch in batches:
+            yield batch.filter(pa.array([predict(t)[0] != UNKNOWN for t in batch.column(text_col).to_pylist()], pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def identify(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
     """Learn from the labelled part and predict every document; says which documents were held out."""
     out = predict_documents(docs, sample(docs, id_col, text_col, lang_col), id_col, text_col)
