@@ -88,7 +88,7 @@ SURROUND: Surround = {
     "fn_string": _q(lambda t: t("part").select("p_partkey", F.lower(F.substring("p_name", 1, 4)).alias("a"), F.concat_ws("-", "p_brand", "p_type").alias("b"), F.length("p_name").alias("c"), F.regexp_extract("p_brand", r"(\d+)", 1).alias("d"), F.element_at(F.split("p_name", " "), 1).alias("e")), "SELECT p_partkey, lower(substr(p_name, 1, 4)) AS a, concat_ws('-', p_brand, p_type) AS b, CAST(length(p_name) AS INT) AS c, regexp_extract(p_brand, '(\\d+)', 1) AS d, string_split(p_name, ' ')[1] AS e FROM part"),
     "fn_date": _q(lambda t: t("events").select("event_id", F.date_trunc("hour", "ts").alias("h"), F.year("ts").alias("y"), F.datediff("ts", F.lit("2024-01-01")).alias("d"), F.unix_timestamp("ts").alias("u")), "SELECT event_id, date_trunc('hour', ts) AS h, CAST(year(ts) AS INT) AS y, CAST(date_diff('day', DATE '2024-01-01', ts::DATE) AS INT) AS d, CAST(floor(epoch(ts)) AS BIGINT) AS u FROM events"),
     "fn_math": _q(lambda t: t("lineitem").select("l_orderkey", "l_linenumber", F.floor("l_quantity").alias("f"), F.round(F.pow("l_quantity", F.lit(0.5)), 6).alias("r"), F.pmod("l_suppkey", F.lit(7)).alias("m"), F.greatest("l_orderkey", "l_partkey").alias("g"), F.ceil("l_tax").alias("c")), "SELECT l_orderkey, l_linenumber, CAST(floor(l_quantity) AS BIGINT) AS f, round(pow(l_quantity, 0.5), 6) AS r, l_suppkey % 7 AS m, greatest(l_orderkey, l_partkey) AS g, CAST(ceil(l_tax) AS BIGINT) AS c FROM lineitem"),
-    "fn_array": _q(lambda t: t("nation").select("n_nationkey", F.array_join(F.transform(F.filter(F.sequence(F.lit(0), F.col("n_nationkey")), lambda x: x % 3 == 0), lambda x: x * 2), ",").alias("a"), F.size(F.array_intersect(F.sequence(F.lit(0), F.col("n_nationkey")), F.array(F.lit(3), F.lit(5)))).alias("b")), "SELECT n_nationkey, array_to_string(list_transform(list_filter(range(0, n_nationkey + 1), x -> x % 3 = 0), x -> x * 2), ',') AS a, CAST(len(list_intersect(range(0, n_nationkey + 1), [3, 5])) AS INT) AS b FROM nation"),
+    "fn_array": _q(lambda t: t("nation").select("n_nationkey", F.array_join(F.transform(F.filter(F.sequence(F.lit(0), F.col("n_nationkey")), lambda x: x % 3 == 0), lambda x: x * 2), ",").alias("a"), F.size(F.array_intersect(F.sequence(F.lit(0), F.col("n_nationkey")), F.array(F.lit(3), F.lit(5)))).alias("b")), "SELECT n_nationkey, array_to_string([x * 2 for x in range(0, n_nationkey + 1) if x % 3 = 0], ',') AS a, CAST(len(list_intersect(range(0, n_nationkey + 1), [3, 5])) AS INT) AS b FROM nation"),
     "fn_map": _q(lambda t: t("nation").select("n_nationkey", F.element_at(m := F.map_from_arrays(F.array(F.lit("a"), F.lit("b")), F.array(F.col("n_nationkey"), F.col("n_regionkey"))), "b").alias("b"), F.array_join(F.map_keys(m), ",").alias("k")), "SELECT n_nationkey, n_regionkey AS b, 'a,b' AS k FROM nation"),
     "fn_json": _q(lambda t: t("events").select("event_id", F.get_json_object("props", "$.k").alias("k")), "SELECT event_id, json_extract_string(props, '$.k') AS k FROM events"),
     "fn_cond": _q(lambda t: t("customer").select("c_custkey", F.when(F.col("c_acctbal") > 5000, "rich").when(F.col("c_acctbal") > 0, "some").otherwise("none").alias("c"), F.coalesce(F.nullif("c_mktsegment", F.lit("BUILDING")), F.lit("-")).alias("s")), "SELECT c_custkey, CASE WHEN c_acctbal > 5000 THEN 'rich' WHEN c_acctbal > 0 THEN 'some' ELSE 'none' END AS c, coalesce(nullif(c_mktsegment, 'BUILDING'), '-') AS s FROM customer"),

@@ -18,7 +18,7 @@ from ..sources.files import shared_dir, table
 def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The stored events replayed as a stream."""
     schema = table(spark, sf_dir, "events").schema
-    return spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet").parquet(sf_dir)
+    return spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet").parquet(sf_dir).withColumn("ts", F.col("ts").cast("timestamp"))
 
 
 def drained(stream: DataFrame, mode: str = "append") -> DataFrame:
