@@ -68,7 +68,7 @@ _add("case_grouped", _on("triangle_heavy", worst_case_join), _sql("triangle_heav
 _add("case_grouped_even", _on("even_cycle_heavy", worst_case_join), _sql("even_cycle_heavy"))
 _add("case_partnered", _on("even_cycle_heavy", worst_case_join, threshold=900), _sql("even_cycle_heavy"))
 _add("case_opened", _on("triangle_heavy", worst_case_join, forced="opened"), _sql("triangle_heavy"))
-_add("case_opened_cycle", _on("five_cycle", worst_case_join, threshold=9, forced="opened"), _sql("five_cycle"))
+_add("case_opened_cycle", _on("five_cycle", worst_case_join, threshold=14, forced="opened"), _sql("five_cycle"))
 _add("case_slack_light", _on("star3", worst_case_join, threshold=1e9), _sql("star3"))
 _add("case_slack_heavy", _on("star3", worst_case_join), _sql("star3"))
 _add("case_packing_cycles", _on("two_triangles", worst_case_join, prefer="cycles"), _sql("two_triangles"))

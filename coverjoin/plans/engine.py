@@ -185,6 +185,14 @@ def _in_groups(q: JoinQuery, inst: Instance, chosen: frozenset[str], groups: Dat
     return out.join(F.broadcast(groups.select("gid", *sorted(chosen))), "gid").select(*q.head)
 
 
+def heavier(q: JoinQuery, inst: Instance, values: dict[str, DataFrame], threshold: float) -> dict[str, DataFrame]:
+    """Values that only a lower threshold makes heavy, for the variables that have some."""
+    more = {v: heavy_values(q, inst, v, threshold).select("value").join(F.broadcast(values[v]), "value", "left_anti").persist() for v in q.vars}
+    counted = [df.agg(F.count(F.lit(1)).alias("n")).select(F.lit(v).alias("v"), "n") for v, df in more.items()]
+    some = {r["v"] for r in reduce(DataFrame.unionByName, counted).collect() if r["n"]}
+    return {v: df for v, df in more.items() if v in some}
+
+
 def run_trivial(q: JoinQuery, inst: Instance) -> DataFrame:
     """One binary atom as it is, or unary atoms on one variable intersected."""
     first, *others = q.atoms
@@ -196,22 +204,22 @@ def run_light(q: JoinQuery, inst: Instance, o: Options, round: int = 1) -> DataF
     return hypercube_join(q, inst, o.p, "half", seed=o.seed, local=o.local, meter=o.meter, round=round)
 
 
-def run_stars(q: JoinQuery, inst: Instance, chosen: frozenset[str], whole: Instance, threshold: float, o: Options) -> DataFrame:
+def run_stars(q: JoinQuery, inst: Instance, chosen: frozenset[str], more: dict[str, DataFrame], o: Options) -> DataFrame:
     """No atom between light variables: those are split once more at the lower threshold. Around what is still light, atoms
     are stars, sent by their centres; all other facts are few and go everywhere."""
     light = tuple(v for v in q.vars if v not in chosen)
-    again = find_heavy(q, whole, threshold, light)
+    split = tuple(v for v in light if v in more)
     flags = {a.name: inst[a.name] for a in q.atoms}
     parts = []
-    for n in range(len(light) + 1):
-        for also in combinations(light, n):
+    for n in range(len(split) + 1):
+        for also in combinations(split, n):
             left = [v for v in light if v not in also]
             own = {}
             for a in q.atoms:
                 df = flags[a.name]
                 for v in a.vars:
-                    if v in light:
-                        df = df.join(F.broadcast(again.values[v].select(F.col("value").alias(v))), v, "left_semi" if v in also else "left_anti")
+                    if v in split:
+                        df = df.join(F.broadcast(more[v].select(F.col("value").alias(v))), v, "left_semi" if v in also else "left_anti")
                 own[a.name] = df
             near = restrict(q, [a.name for a in q.atoms if a.set & set(left)])
             far = [a for a in q.atoms if not a.set & set(left)]
@@ -300,14 +308,15 @@ def solve_tight(q: JoinQuery, inst: Instance, o: Options) -> DataFrame:
     first = o.threshold if o.threshold is not None else m / o.p ** (1 / k)
     second = o.threshold if o.threshold is not None else m / o.p ** (2 / k)
     heavy = find_heavy(q, inst, first)
+    cases = {chosen: choose_case(q, f, chosen, o.forced) for chosen in heavy.configurations(q)}
+    more = heavier(q, inst, heavy.values, second) if second < first and "stars" in cases.values() else {}
     parts = []
-    for chosen in heavy.configurations(q):
+    for chosen, case in cases.items():
         own = heavy.instance(q, chosen)
-        case = choose_case(q, f, chosen, o.forced)
         if case == "light":
             parts.append(run_light(q, own, o))
         elif case == "stars":
-            parts.append(run_stars(q, own, chosen, inst, second, o))
+            parts.append(run_stars(q, own, chosen, more, o))
         elif case == "grouped":
             parts.append(run_grouped(q, own, chosen, heavy.values, o))
         elif case == "partnered":
