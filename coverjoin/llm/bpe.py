@@ -10,19 +10,22 @@ from __future__ import annotations
 
 import hashlib
 import json
+import re
 import unicodedata
 from collections.abc import Iterator
+from functools import lru_cache
 
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
+from tokenizers import Tokenizer
 
 from .common import id_text, small_batches
 
 #: Words in each of the two generations that a worker remembers; the older one goes when the newer is full.
 REMEMBERED = 400_000
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string, n_bytes long"
-_BLANKS = r"\t-\r \x85\xa0  -     　"
+_BLANKS = r"\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
 _SPLIT = regex.compile(f"[^{_BLANKS}]+")
 _CONTROL = regex.compile("[\x1c-\x1f]")  # blanks to str.split, not to the tokenizer
 
@@ -66,6 +69,14 @@ class PairTree:
             node[i] = value
 
 
+@lru_cache(maxsize=1)
+def _newer_letters() -> re.Pattern:
+    """Code points without a meaning in this Python's Unicode; later versions may make letters of them."""
+    free = [c for c in range(0x110000) if unicodedata.category(chr(c)) == "Cn"]
+    cuts = [0] + [i for i in range(1, len(free)) if free[i] != free[i - 1] + 1] + [len(free)]
+    return re.compile("[" + "".join(f"\\U{free[a]:08x}-\\U{free[b - 1]:08x}" for a, b in zip(cuts, cuts[1:])) + "]")
+
+
 class Bpe:
     """Encoder and decoder of a tokenizers file of the kind: normalise, split, byte letters, BPE with a word end."""
 
@@ -85,12 +96,13 @@ class Bpe:
         self.words = regex.compile(pattern.replace(r"\s", _BLANKS))
         self.first = [self.vocab[x] for x in byte_letters()]
         self.last = [self.vocab[x + self.end] for x in byte_letters()]
+        self.byte_of = {x: b for b, x in enumerate(byte_letters())}
+        self.library = Tokenizer.from_file(path)
         self.spelt: dict[str, tuple[str, str]] = {}
         self.worn: dict[str, tuple[str, str]] = {}
 
-    def merge(self, word: str) -> list[int]:
-        """The ids of one word."""
-        raw = word.encode("utf-8", "replace")
+    def merge(self, raw: bytes) -> list[int]:
+        """The ids of one word's bytes."""
         ids = [self.first[x] for x in raw]
         ids[-1] = self.last[raw[-1]]
         n = len(ids)
@@ -129,7 +141,7 @@ class Bpe:
         if out is None:
             words = [chunk] if chunk.isalpha() else self.words.findall(chunk)
             if len(words) == 1:
-                ids = self.merge(words[0])
+                ids = self.merge(words[0].encode())
                 out = " ".join(map(str, ids)), self.decode(ids)
             else:
                 parts = [self.spelt.get(w) or self.chunk(w) for w in words]
@@ -139,8 +151,17 @@ class Bpe:
         self.spelt[chunk] = out
         return out
 
+    def _newer(self, text: str) -> list[tuple[str, str]]:
+        """A text with letters that this Python doesn't know: what counts as a letter there, the tokenizer's library says."""
+        words = self.library.pre_tokenizer.pre_tokenize_str(self.library.normalizer.normalize_str(text))
+        made = [self.merge(bytes(map(self.byte_of.__getitem__, w))) for w, _ in words]
+        return [(" ".join(map(str, ids)), self.decode(ids)) for ids in made]
+
     def _plain(self, text: str) -> list[tuple[str, str]]:
-        text = unicodedata.normalize("NFC", text) if not text.isascii() else text
+        if not text.isascii():
+            if _newer_letters().search(text):
+                return self._newer(text)
+            text = unicodedata.normalize("NFC", text)
         text = text.replace("Σ", "σ").lower()  # letter by letter: no final sigma
         chunk = self.chunk
         return [self.spelt.get(c) or chunk(c) for c in (_SPLIT.findall(text) if _CONTROL.search(text) else text.split())]
