@@ -44,7 +44,7 @@ def _metered(meter: Meter, round: int, guard: DataFrame, filt: DataFrame, x: str
     keys = F.broadcast(heavy.select(F.col("value").alias(x)))
     for name, df in (("guard", guard), ("filter", filt)):
         meter.add(round, name, df.join(keys, x, "left_anti").withColumn(SERVER, coordinate(x, p, round)))
-    everywhere = F.explode(F.sequence(F.lit(0), F.lit(p - 1))).cast("int")
+    everywhere = F.explode(F.sequence(F.lit(0), F.lit(p - 1)))
     meter.add(round, "heavy filter", filt.join(keys, x, "left_semi").withColumn(SERVER, everywhere))
 
 
