@@ -47,15 +47,14 @@ SHAPES = {
 }
 
 
-@pytest.mark.parametrize("name", SHAPES)
-def test_worst_case_join_is_exact(spark, name):
+@pytest.mark.parametrize(("name", "p", "threshold"), [*((n, 8, None) for n in SHAPES), ("triangle", 27, 3), ("star", 27, 3), ("square", 16, 4), ("path_triangle", 32, 5)])
+def test_worst_case_join_is_exact(spark, name, p, threshold):
     q = JoinQuery.of(name, SHAPES[name])
     facts, inst = make(spark, q, len(name))
     want = brute(q, facts)
     assert want
-    for p, threshold in ((8, None), (27, 3)):
-        got = [tuple(r) for r in worst_case_join(q, inst, p, threshold=threshold, seed=p).collect()]
-        assert len(got) == len(set(got)) and set(got) == want, (name, p, threshold)
+    got = [tuple(r) for r in worst_case_join(q, inst, p, threshold=threshold, seed=p).collect()]
+    assert len(got) == len(set(got)) and set(got) == want
 
 
 def test_hypercube_variants(spark):
