@@ -152,8 +152,9 @@ def maximal_repeats(text: bytes, least: int = LENGTH) -> Iterator[tuple[int, lis
             yield height, sorted(int(p) for p in sa[first:end])
 
 
-def repeat_groups(pieces: list[bytes], least: int = LENGTH) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
-    """Length, pieces and places therein of every maximal repeat of at least ``least`` bytes among the pieces."""
+def repeat_groups(pieces: list[bytes], least: int = LENGTH, rows: int = 200_000) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+    """Every maximal repeat of at least ``least`` bytes among the pieces: for each of its occurrences a row of repeat number,
+    length, piece and place therein. Repeats lie within repeats, so rows come in batches of about ``rows``."""
     lengths = np.array([len(p) for p in pieces], dtype=np.int64)
     marks = blake2b(digest_size=8)
     parts = []
@@ -177,11 +178,20 @@ def repeat_groups(pieces: list[bytes], least: int = LENGTH) -> Iterator[tuple[in
     first = np.flatnonzero(~joined)  # each opens a run of suffixes that share ``least`` bytes
     ends = np.concatenate([first[1:], [len(sa)]])
     low, high = np.minimum.reduceat(before, first), np.maximum.reduceat(before, first)
+    found: list[tuple[int, int, int]] = []
     for i, j in zip(*(x[(ends - first > 1) & ((low != high) | (low == _SEVERAL))].tolist() for x in (first, ends))):
         run = lcp[i:j].tolist()
         run[0] = 0
-        for height, a, b in tree_scan(run, before[i:j].tolist()):
-            yield height, piece[i + a : i + b], place[i + a : i + b]
+        found += [(height, i + a, i + b) for height, a, b in tree_scan(run, before[i:j].tolist())]
+    if not found:
+        return
+    heights, begins, stops = np.array(found, dtype=np.int64).T
+    batch = np.cumsum(stops - begins) // rows
+    for height, begin, end in zip(*(np.split(x, np.flatnonzero(np.diff(batch)) + 1) for x in (heights, begins, stops))):
+        many = end - begin
+        number = np.repeat(np.arange(len(many)), many)
+        at = np.arange(len(number)) - np.repeat(np.cumsum(many) - many - begin, many)
+        yield number, height[number], piece[at], place[at]
 
 
 def _merged(doc: np.ndarray, start: np.ndarray, end: np.ndarray) -> pa.RecordBatch:
@@ -232,7 +242,7 @@ def _send(docs: DataFrame, buckets: int) -> DataFrame:
     """Packed surroundings by bucket (bucket -1: marks known already) of doc_id, text, classes."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for group in sliced(batches, CHUNK_BYTES // 2):
+        for group in sliced(batches, CHUNK_BYTES // 4):
             ids = np.concatenate([b.column("doc_id").to_numpy() for b in group])
             texts = [t.encode("utf-8", "replace") for b in group for t in b.column("text").to_pylist()]
             classes = [c for b in group for c in b.column("classes").to_pylist()]
@@ -263,14 +273,14 @@ def _send(docs: DataFrame, buckets: int) -> DataFrame:
 
 
 #: Bytes that one suffix array takes, but for an anchor that alone has more.
-BLOCK = 2 << 20
+BLOCK = 1 << 18
 
 
 def _mark(table: pa.Table) -> pa.Table:
     """Marks of a bucket: every occurrence of a repeat but the first."""
     columns: list[list[np.ndarray]] = [[] for _ in range(5)]
     pieces: list[bytes] = []
-    for payload in table.column("payload").to_pylist():
+    for payload in (p.as_py() for p in table.column("payload")):
         n, raw = int.from_bytes(payload[:8], "big"), zstandard.decompress(payload[8:])
         own = [np.frombuffer(raw, dtype=np.uint64 if j < 2 else np.int64, count=n, offset=8 * n * j) for j in range(5)]
         for c, x in zip(columns, own):
@@ -278,6 +288,8 @@ def _mark(table: pa.Table) -> pa.Table:
         ends = 40 * n + np.cumsum(own[4] - own[3])
         pieces += [raw[e - k : e] for e, k in zip(ends.tolist(), (own[4] - own[3]).tolist())]
     key, whole, doc, start, end = (np.concatenate(c) for c in columns)
+    del columns, table
+    pa.default_memory_pool().release_unused()
     order = np.lexsort((start, doc, whole, key))
     key, whole, doc, start, end = key[order], whole[order], doc[order], start[order], end[order]
     same_key = np.concatenate([[False], key[1:] == key[:-1]])
@@ -299,12 +311,14 @@ def _mark(table: pa.Table) -> pa.Table:
             to = int(np.searchsorted(key[first], key[first[at]], side="right"))
         own = first[at:to]
         at = to
-        for height, piece, place in repeat_groups([pieces[order[i]] for i in own]):
+        for number, height, piece, place in repeat_groups([pieces[order[i]] for i in own]):
             d, p = doc[own[piece]], start[own[piece]] + place
-            later = np.ones(len(d), dtype=bool)
-            later[np.lexsort((p, d))[0]] = False
-            later &= (d != d[~later]) | (p != p[~later])  # one place can lie in several surroundings
-            marks.append((d[later], p[later], p[later] + height))
+            by = np.lexsort((p, d, number))
+            opens = np.concatenate([[True], np.diff(number[by]) != 0])
+            head = by[np.maximum.accumulate(np.where(opens, np.arange(len(by)), 0))]
+            later = by[(d[by] != d[head]) | (p[by] != p[head])]  # one place can lie in several surroundings
+            joined = _merged(d[later], p[later], p[later] + height[later])
+            marks.append(tuple(c.to_numpy() for c in joined.columns))
     return pa.Table.from_batches([_merged(*(np.concatenate(c) for c in zip(*marks)))])
 
 
@@ -344,7 +358,7 @@ def repeated_spans(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     own = stage(own, "own")
     ids = own.select("doc_id")
     chosen = semi(long, ids, ids.count()).dropDuplicates(["doc_id"]).join(own.hint("merge"), "doc_id")
-    buckets = 2 * int(spark.conf.get("spark.sql.shuffle.partitions"))
+    buckets = 8 * int(spark.conf.get("spark.sql.shuffle.partitions"))
     sent = stage(_send(chosen, buckets), "surroundings")
     found = sent.where("bucket >= 0").groupBy("bucket").applyInArrow(_mark, MARKS)
     return stage(found.unionByName(sent.where("bucket < 0").mapInArrow(_known, MARKS)), "marks"), copies
