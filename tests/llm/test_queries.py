@@ -1,6 +1,7 @@
 """The operators on a session: small tables with every odd row, against brute force."""
 
 import hashlib
+import random
 import re
 import zlib
 
@@ -115,6 +116,39 @@ def test_near_lines_keep_the_first(spark):
     assert {r.doc_id for r in linededup.dedup_lines(df, drop_emptied=True).collect()} == {1, 2, 3}
 
 
+def alike_lines(texts):
+    """Brute force: pairs of places whose 5-byte shingles have a Jaccard similarity of 0.8 or more."""
+    sets = [{t.encode()[i : i + 5] for i in range(max(1, len(t.encode()) - 4))} for t in texts]
+    return {(i, j): len(a & b) / len(a | b) for j, b in enumerate(sets) for i, a in enumerate(sets[:j]) if len(a & b) >= 0.8 * len(a | b)}
+
+
+def changed(rng, line, n):
+    for _ in range(n):
+        i = rng.randrange(len(line))
+        line = line[:i] + rng.choice("abcdefghijklmnopqrstuvwxyz") + line[i + 1 :]
+    return line
+
+
+def linked_share(spark, texts, pairs):
+    """How many of the pairs the operator puts into one group."""
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    kept = {r.doc_id: r.kept_doc_id for r in linededup.repeated_lines(df).collect()}
+    return sum(kept.get(i, i) == kept.get(j, j) for i, j in pairs) / len(pairs)
+
+
+def test_near_lines_are_found_at_the_threshold(spark):
+    rng = random.Random(5)
+    texts = []
+    for _ in range(1500):
+        line = " ".join("".join(rng.choices("abcdefghijklmnopqrstuvwxyz", k=rng.randint(2, 9))) for _ in range(rng.randint(8, 24)))
+        texts += [line, changed(rng, line, rng.randint(1, 5))]
+    pairs = {}
+    for i in range(0, len(texts), 2):
+        pairs |= {(i, i + 1): v for v in alike_lines(texts[i : i + 2]).values()}
+    edge = [p for p, v in pairs.items() if v < 0.85]
+    assert len(edge) > 200 and linked_share(spark, texts, edge) >= 0.98 and linked_share(spark, texts, list(pairs)) >= 0.99
+
+
 def test_components(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(1, 30)] + [(100, 50), (50, 50), (7, 100), (200, 201)], "a long, b long")
     got = {r.node: r.root for r in components.connected_components(edges).collect()}
