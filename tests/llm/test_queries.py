@@ -149,6 +149,18 @@ def test_near_lines_are_found_at_the_threshold(spark):
     assert len(edge) > 200 and linked_share(spark, texts, edge) >= 0.98 and linked_share(spark, texts, list(pairs)) >= 0.99
 
 
+def test_near_lines_of_one_start_are_all_found(spark, monkeypatch):
+    monkeypatch.setattr(linededup, "BLOCK", 7)  # large bands are dealt into parts
+    rng = random.Random(6)
+    words = ["".join(rng.choices("abcdefghijklmnopqrstuvwxyz", k=rng.randint(3, 8))) for _ in range(400)]
+    start, texts = " ".join(rng.sample(words, 12)), []
+    for _ in range(400):
+        line = start + " " + " ".join(rng.sample(words, 6))
+        texts += [line, changed(rng, line, 1)]
+    pairs = alike_lines(texts)
+    assert len(pairs) >= 400 and linked_share(spark, texts, pairs) >= 0.995
+
+
 def test_components(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(1, 30)] + [(100, 50), (50, 50), (7, 100), (200, 201)], "a long, b long")
     got = {r.node: r.root for r in components.connected_components(edges).collect()}
