@@ -2,7 +2,8 @@
 
 A window of as many words as an item matches when its bag of word shingles has a weighted Jaccard similarity of THRESHOLD
 or more with the item's (weights are multiplicities). Such a window shares a shingle with the item, so only windows near a
-shared shingle are fingerprinted: that loses none. Fingerprints of 64 bits within RADIUS are found for sure: they agree in
+shared shingle are fingerprinted: that loses none. A text of fewer words than the item is one window itself, and is compared
+with each such item that it shares a shingle with. Fingerprints of 64 bits within RADIUS are found for sure: they agree in
 at least one of RADIUS + 1 blocks.
 Null, empty and wordless texts and items match nothing; fewer words than a shingle make one shingle; documents are scanned
 whole; repeated rows give repeated results; items repeated under one id count once; empty tables give no rows.
@@ -107,6 +108,11 @@ class Detector:
             run &= known[j : len(words) - SHINGLE + 1 + j]
         return [p for p in np.flatnonzero(run).tolist() if " ".join(words[p : p + SHINGLE]) in self.where]
 
+    def _fits_whole(self, n: int, item: int) -> bool:
+        """Whether a text of n words is shorter than the item, and not so short that it can't be alike."""
+        most = len(self.words[item])
+        return n < most and (n - SHINGLE + 1) / (most - SHINGLE + 1) >= self.threshold
+
     def scan(self, text: str | None) -> list[tuple[int, int, int, float, int]]:
         """Item id, first word, words, similarity and distance: the best window of each item that matches."""
         words = words_of(text)
@@ -120,7 +126,9 @@ class Detector:
 
         if len(words) >= SHINGLE and (anchors := self._anchors(words)):
             spans: dict[int, list[tuple[int, int]]] = {}  # by item length: runs of window starts to look at
+            longer: set[int] = set()  # items that the whole text is the window for
             for p in anchors:
+                longer.update(i for i in self.where[" ".join(words[p : p + SHINGLE])] if self._fits_whole(len(words), i))
                 for n in {len(self.words[i]) for i in self.where[" ".join(words[p : p + SHINGLE])]}:
                     low, high = max(0, p + SHINGLE - n), min(p, len(words) - n)
                     if low <= high:
@@ -140,6 +148,11 @@ class Detector:
                         for j, f in enumerate(fingerprint(window)):
                             for place, distance in index.near(f):
                                 judge(place, own[place], distance, at + j, n)
+            if longer:
+                own_print = fingerprint(votes(shingles(words)).sum(0, keepdims=True))[0]
+                for i in sorted(longer):
+                    n = len(self.words[i])
+                    judge(0, i, int(np.bitwise_count(self.index[n].prints[self.lengths[n].index(i)] ^ own_print)), 0, len(words))
         if self.short and len(words):
             starts: dict[str, list[int]] = {}
             for i, w in enumerate(words):

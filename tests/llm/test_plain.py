@@ -98,6 +98,35 @@ def test_decontamination_windows():
     assert sorted(p for p, _ in index.near(q)) == [i for i, x in enumerate(prints) if int(x ^ q).bit_count() <= 20]
 
 
+def test_decontamination_equals_brute_force():
+    rng = random.Random(8)
+    words = [f"w{i}" for i in range(300)]
+    items = [(i, rng.choices(words, k=rng.randint(5, 60))) for i in range(12)]
+    d = decontam.Detector([(i, " ".join(w)) for i, w in items])
+    shorter = 0
+    for _ in range(300):
+        inner = list(rng.choice(items)[1])
+        for _ in range(rng.randint(0, 4)):
+            at = rng.randrange(len(inner))
+            inner[at : at + 1] = rng.choice(([], ["new"]))
+        around = rng.choice((0, 0, 3, 30))
+        if not around:  # a text that is an item less some words of its ends
+            inner = list(rng.choice(items)[1])
+            inner = inner[rng.randint(0, 3) : len(inner) - rng.randint(0, 3)]
+        text = rng.choices(words, k=around) + inner + rng.choices(words, k=around)
+        want = {}
+        for i, w in items:
+            bag = Counter(decontam.shingles(w))
+            windows = [text[s : s + len(w)] for s in range(max(1, len(text) - len(w) + 1))]
+            if windows[0] and (best := max(decontam.weighted_jaccard(Counter(decontam.shingles(v)), bag) for v in windows)) >= 0.8:
+                want[i] = best
+                shorter += len(text) < len(w)
+        assert {r[0]: r[3] for r in d.scan(" ".join(text))} == want
+    assert shorter > 20
+    d = decontam.Detector([(1, " ".join(words[:50]))])
+    assert d.scan(" ".join(words[:49]))[0][:4] == (1, 0, 49, 45 / 46)
+
+
 def brute_repeats(t, least):
     out = []
     for n in range(least, len(t)):
