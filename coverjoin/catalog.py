@@ -82,7 +82,7 @@ def _product(q: JoinQuery, inst: dict, p: int) -> DataFrame:
 
 
 _add("component_product", _on("apart", _product), _sql("apart"))
-_add("absorb_reduce", _on("two_edges_unary", lambda q, inst, p: semijoin.reduce_all(q, inst, p, 15000)[1]["cust_nation"]), f"SELECT c0 AS c, c1 AS n FROM ({relation_sql('cust_nation')}) WHERE c0 IN (SELECT c0 FROM ({relation_sql('rich_cust')}))")
+_add("absorb_reduce", _on("two_edges_unary", lambda q, inst, p: semijoin.reduce_all(q, inst, p, max(stats.sizes(q, inst).values()))[1]["cust_nation"]), f"SELECT c0 AS c, c1 AS n FROM ({relation_sql('cust_nation')}) WHERE c0 IN (SELECT c0 FROM ({relation_sql('rich_cust')}))")
 _add("absorb_solve_two_edges", _on("two_edges_unary", worst_case_join, p=27), _sql("two_edges_unary"))
 _add("semijoin_two_way", _on("semijoin", lambda q, inst, p: semijoin.two_way_semijoin(inst["open_order"], inst["order_part"], inst["small_part"], "o", "p", p)), _sql("semijoin"))
 
@@ -176,7 +176,7 @@ _add("load_semijoin_two_rounds", _on("semijoin", _metered(lambda q, inst, p, met
 _add("load_semijoin_one_round", _on("semijoin", _metered(lambda q, inst, p, meter: hypercube_join(q, inst, p, "optimal", meter=meter), Meter.by_round)))
 _add("replication", _on("triangle", _metered(_grid, lambda m: measures.replication(m, 1))))
 _add("servers_used", _on("triangle_heavy", _metered(_whole, measures.servers_used)))
-_add("heavy_counts", _on("triangle_heavy", lambda q, inst, p: measures.heavy_counts(q, inst, p, 1 / 3, 59945)))
+_add("heavy_counts", _on("triangle_heavy", lambda q, inst, p: measures.heavy_counts(q, inst, p, 1 / 3, max(stats.sizes(q, inst).values()))))
 _add("intermediates", _on("triangle", lambda q, inst, p: baselines.intermediate_sizes(q, inst, ["cust_nation", "supp_nation", "cust_supp"])), f"SELECT 1 AS step, 'cust_nation' AS atom, count(*) AS tuples FROM ({relation_sql('cust_nation')}) UNION ALL SELECT 2, 'supp_nation', count(*) FROM ({join_sql(JoinQuery.of('j', 'cust_nation(c, n), supp_nation(s, n)'))}) UNION ALL SELECT 3, 'cust_supp', count(*) FROM ({_sql('triangle')})")
 _add("output_vs_bound", _on("dense_triangle", lambda q, inst, p: hypercube_join(q, inst, p, "half").agg(F.count(F.lit(1)).alias("rows")).withColumn("bound", F.round(F.lit(measures.output_bound(q, stats.sizes(q, inst)))).cast("long"))), f"SELECT count(*) AS rows, CAST(1728 AS BIGINT) AS bound FROM ({_sql('dense_triangle')})")
 _add("extmem_triangle", _on("triangle", lambda q, inst, p: measures.simulate_external(q, inst, 6000, 100)[0]), _sql("triangle"))

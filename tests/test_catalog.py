@@ -36,3 +36,21 @@ def test_entry(spark):
 def test_names_and_columns():
     assert set(entry.oracle_sql()) <= set(entry.queries())
     assert all(re.fullmatch(r"\w+", n) for n in entry.queries())
+
+
+def test_thresholds_follow_the_size_of_the_relations(spark, monkeypatch):
+    from coverjoin import catalog
+
+    q, p = catalog.workload("triangle_heavy")
+    m = max(catalog.stats.sizes(q, catalog.load(spark, SF, q)).values())
+    got = {r.variable: (r.heavy, r.cap) for r in entry.queries()["heavy_counts"](spark, SF).collect()}
+    want = {x: catalog.stats.var_degrees(q, catalog.load(spark, SF, q), x).where(f"degree > {m / p ** (1 / 3)}").count() for x in q.vars}
+    assert {x: n for x, (n, _) in got.items()} == want and any(want.values())
+    assert all(n <= cap for n, cap in got.values())
+
+    q, p = catalog.workload("two_edges_unary")
+    inst, seen = catalog.load(spark, SF, q), []
+    real = catalog.semijoin.reduce_all
+    monkeypatch.setattr(catalog.semijoin, "reduce_all", lambda q, inst, p, m: seen.append(m) or real(q, inst, p, m))
+    entry.queries()["absorb_reduce"](spark, SF)
+    assert seen == [max(catalog.stats.sizes(q, inst).values())]
