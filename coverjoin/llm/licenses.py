@@ -21,17 +21,32 @@ from pyspark.sql import DataFrame
 
 from .common import id_text, small_batches
 
-# Public license notices, and the cue words of each.
+_NO_WARRANTY = "the software is provided as is without warranty of any kind express or implied including but not limited to the warranties of merchantability fitness for a particular purpose and noninfringement in no event shall the {} be liable for any claim damages or other liability whether in an action of contract tort or otherwise arising from out of or in connection with the software or the use or other dealings in the software"
+_BSD_START = "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met redistributions of source code must retain the above copyright notice this list of conditions and the following disclaimer redistributions in binary form must reproduce the above copyright notice this list of conditions and the following disclaimer in the documentation and or other materials provided with the distribution "
+_BSD_ADVERTISING = "all advertising materials mentioning features or use of this software must display the following acknowledgement this product includes software developed by the organization "
+_BSD_NAMES = "neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission "
+_BSD_END = "this software is provided by the copyright holders and contributors as is and any express or implied warranties including but not limited to the implied warranties of merchantability and fitness for a particular purpose are disclaimed in no event shall the copyright holder or contributors be liable for any direct indirect incidental special exemplary or consequential damages including but not limited to procurement of substitute goods or services loss of use data or profits or business interruption however caused and on any theory of liability whether in contract strict liability or tort including negligence or otherwise arising in any way out of the use of this software even if advised of the possibility of such damage"
+_GNU = "this {1} is free software you can redistribute it and or modify it under the terms of the gnu {0}general public license as published by the free software foundation either version {2} of the license or at your option any later version this {1} is distributed in the hope that it will be useful but without any warranty without even the implied warranty of merchantability or fitness for a particular purpose see the gnu {0}general public license for more details you should have received a copy of the gnu {0}general public license along with this {1} if not "
+_SEE, _WRITE = "see https www.gnu.org licenses", "write to the free software foundation inc 51 franklin street fifth floor boston ma 02110 1301 usa"
+
+# Public license notices in full and phrases that name a license, each with the word that a phrase must hold.
 TEMPLATES: dict[str, tuple[str, str]] = {
     "apache-2.0": ("apache", "licensed under the apache license version 2.0"),
     "apache-2.0-notice": ("apache", "licensed under the apache license version 2.0 the license you may not use this file except in compliance with the license you may obtain a copy of the license at http www.apache.org licenses license 2.0 unless required by applicable law or agreed to in writing software distributed under the license is distributed on an as is basis without warranties or conditions of any kind either express or implied see the license for the specific language governing permissions and limitations under the license"),
     "mit": ("mit", "released under the mit license"),
-    "mit-text": ("hereby", "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software to deal in the software without restriction including without limitation the rights to use copy modify merge publish distribute sublicense and or sell copies of the software and to permit persons to whom the software is furnished to do so subject to the following conditions the above copyright notice and this permission notice shall be included in all copies or substantial portions of the software"),
+    "mit-text": ("hereby", "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software to deal in the software without restriction including without limitation the rights to use copy modify merge publish distribute sublicense and or sell copies of the software and to permit persons to whom the software is furnished to do so subject to the following conditions the above copyright notice and this permission notice shall be included in all copies or substantial portions of the software " + _NO_WARRANTY.format("authors or copyright holders")),
     "gpl-3.0": ("gnu", "this work is licensed under the gnu general public license version 3"),
-    "gpl-3.0-notice": ("gnu", "this program is free software you can redistribute it and or modify it under the terms of the gnu general public license as published by the free software foundation either version 3 of the license or at your option any later version"),
-    "bsd-3-clause": ("redistribution", "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met redistributions of source code must retain the above copyright notice this list of conditions and the following disclaimer"),
-    "isc": ("hereby", "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted provided that the above copyright notice and this permission notice appear in all copies"),
+    "gpl-2.0-notice": ("gnu", _GNU.format("", "program", "2") + _WRITE),
+    "gpl-3.0-notice": ("gnu", _GNU.format("", "program", "3") + _SEE),
+    "lgpl-2.1-notice": ("lesser", _GNU.format("lesser ", "library", "2.1") + _WRITE),
+    "lgpl-3.0-notice": ("lesser", _GNU.format("lesser ", "library", "3") + _SEE),
+    "agpl-3.0-notice": ("affero", _GNU.format("affero ", "program", "3") + _SEE),
+    "bsd-2-clause": ("redistribution", _BSD_START + _BSD_END),
+    "bsd-3-clause": ("redistribution", _BSD_START + _BSD_NAMES + _BSD_END),
+    "bsd-4-clause": ("redistribution", _BSD_START + _BSD_ADVERTISING + _BSD_NAMES + _BSD_END),
+    "isc": ("hereby", "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted provided that the above copyright notice and this permission notice appear in all copies the software is provided as is and the author disclaims all warranties with regard to this software including all implied warranties of merchantability and fitness in no event shall the author be liable for any special direct indirect or consequential damages or any damages whatsoever resulting from loss of use data or profits whether in an action of contract negligence or other tortious action arising out of or in connection with the use or performance of this software"),
     "mpl-2.0": ("mozilla", "this source code form is subject to the terms of the mozilla public license v 2.0 if a copy of the mpl was not distributed with this file you can obtain one at http mozilla.org mpl 2.0"),
+    "unlicense": ("unencumbered", "this is free and unencumbered software released into the public domain anyone is free to copy modify publish use compile sell or distribute this software either in source code form or as a compiled binary for any purpose commercial or non commercial and by any means in jurisdictions that recognize copyright laws the author or authors of this software dedicate any and all copyright interest in the software to the public domain we make this dedication for the benefit of the public at large and to the detriment of our heirs and successors we intend this dedication to be an overt act of relinquishment in perpetuity of all present and future rights to this software under copyright law " + _NO_WARRANTY.format("authors")),
     "cc-by-nc-4.0": ("cc", "licensed under cc by nc 4.0"),
     "cc-by-sa-4.0": ("cc", "licensed under cc by sa 4.0"),
     "cc-by-4.0": ("cc", "licensed under cc by 4.0"),

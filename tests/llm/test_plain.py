@@ -179,6 +179,15 @@ def test_patience_alignment():
     assert licenses.scan(None) == [] and licenses.scan("") == [] and licenses.scan("the mit is a school") == []
 
 
+def test_licenses_are_whole_and_told_apart():
+    for name, (_, text) in licenses.TEMPLATES.items():
+        assert [(h[0], h[5]) for h in licenses.scan("Before that. " + text + " and after")] == [(name, 1.0)], name
+    start = "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: 1. Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer."
+    assert licenses.scan(start) == []
+    half = licenses.TEMPLATES["mit-text"][1].split()
+    assert licenses.scan(" ".join(half[: len(half) // 2])) == []
+
+
 @settings(max_examples=40, deadline=None)
 @given(st.lists(st.text(max_size=300), min_size=1, max_size=6))
 def test_flac_round_trip(texts):
