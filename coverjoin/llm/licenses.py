@@ -2,8 +2,9 @@
 
 Words that are unique in both the text's stretch and the template are anchors; the longest increasing subsequence of
 anchors is kept, and the gaps between them are aligned the same way, with plain runs of equal words at gap edges.
-Coverage is the part of the template's words that the alignment matches. Only stretches around a template's cue words are
-aligned; every template needs one of them, so nothing is missed for cost.
+Coverage is the part of the template's words that the alignment matches. Stretches are found by anchors: of a notice, so many
+words that no alignment covers enough without one of them; of a phrase, the word that names the license. They grow over
+inserted words, while two words of the template are at most its length apart, up to LONGEST times its length.
 A null or empty text has no license; texts of any length are scanned whole; rows are independent, so repeated rows give
 repeated results; ties in coverage go to the longer match, then to the template's name; an empty table gives no rows.
 """
@@ -15,6 +16,8 @@ from bisect import bisect_left
 from collections import Counter
 from collections.abc import Iterator
 from functools import lru_cache
+from itertools import accumulate
+from math import ceil
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -54,6 +57,10 @@ TEMPLATES: dict[str, tuple[str, str]] = {
     "proprietary": ("rights", "all rights reserved"),
 }
 COVERAGE = 0.8
+#: Templates of fewer words are phrases: one word names the license, and a phrase without it names another or none.
+PHRASE = 20
+#: A stretch grows to this many times its template's length.
+LONGEST = 8
 SCHEMA = "doc_id long, license string, coverage double, n_found long, spans array<struct<license:string,first_word:long,end_word:long,first_char:long,end_char:long,coverage:double>>"
 WORD = re.compile(r"\w+(?:\.\w+)*")
 
@@ -97,34 +104,79 @@ def align(a: list[str], b: list[str]) -> list[tuple[int, int]]:
     return sorted(found)
 
 
+class _Template:
+    """A template's words, and those of which every alignment that covers enough of it holds one: for a phrase its naming
+    word; for a notice so many of its longest words that the others alone are too few."""
+
+    def __init__(self, name: str, cue: str, text: str, coverage: float):
+        self.name, self.words = name, text.split()
+        self.need = max(1, ceil(coverage * len(self.words) - 1e-9))
+        self.room = max(1, len(self.words) // 5)
+        self.set = set(self.words)
+        self.cue = cue if len(self.words) < PHRASE else None
+        order = sorted(range(len(self.words)), key=lambda q: (-len(self.words[q]), q))
+        chosen = {cue} if self.cue else {self.words[q] for q in order[: len(self.words) - self.need + 1]}
+        self.places: dict[str, list[int]] = {}
+        for q, w in enumerate(self.words):
+            if w in chosen:
+                self.places.setdefault(w, []).append(q)
+
+    def stretches(self, words: list[str], hits: list[int], upto: list[int]) -> Iterator[tuple[int, int]]:
+        """Around the anchors found in a text: first what the template would take around each, then, as words may stand
+        between, what lies between the outermost anchors or other words of it that are less than its length apart."""
+        n, last = len(self.words), len(words)
+        for p in hits:
+            for q in self.places[words[p]]:
+                yield max(0, p - q - self.room), min(last, p - q + n + self.room)
+        end = -1
+        for p in hits:
+            if p < end:
+                continue
+            first, end = p, p + 1
+            for step in (-1, 1):  # outward from the anchor, over gaps of less than the template's length
+                at, gap = p, 0
+                while 0 <= at + step < last and gap <= n:
+                    at += step
+                    gap = 0 if upto[at + 1] > upto[at] else gap + 1
+                    if not gap:
+                        first, end = min(first, at), max(end, at + 1)
+                    if end - first > LONGEST * n:
+                        break
+            yield first, end
+
+
 @lru_cache(maxsize=8)
-def _prepared(templates: tuple[tuple[str, str, str], ...]) -> tuple[re.Pattern, dict[str, list[tuple[str, list[str]]]]]:
-    by_cue: dict[str, list[tuple[str, list[str]]]] = {}
-    for name, cue, text in templates:
-        by_cue.setdefault(cue, []).append((name, text.split()))
-    return re.compile(r"(?i)(?<!\w)(?:" + "|".join(map(re.escape, by_cue)) + r")(?!\w)"), by_cue
+def _prepared(templates: tuple[tuple[str, str, str], ...], coverage: float) -> tuple[re.Pattern, list[_Template]]:
+    made = [_Template(*t, coverage) for t in templates]
+    anchors = sorted({w for t in made for w in t.places}, key=lambda w: (-len(w), w))
+    return re.compile(r"(?i)(?<!\w)(?:" + "|".join(map(re.escape, anchors)) + r")(?!\w)"), made
 
 
 def scan(text: str | None, templates: dict[str, tuple[str, str]] = TEMPLATES, coverage: float = COVERAGE) -> list[tuple[str, int, int, int, int, float]]:
     """License, first word, end word, first character, end character and coverage of each stretch that matches, in order."""
-    find, by_cue = _prepared(tuple((n, c, t) for n, (c, t) in templates.items()))
+    find, made = _prepared(tuple((n, c, t) for n, (c, t) in templates.items()), coverage)
     if not text or not find.search(text):
         return []
     spots = list(WORD.finditer(text))
     words = [w[0].lower() for w in spots]
-    hits = []
+    where: dict[str, list[int]] = {}
     for p, w in enumerate(words):
-        for name, template in by_cue.get(w, ()):
-            n = len(template)
-            cue = [q for q, x in enumerate(template) if x == w]
-            for q in cue:  # the stretch that the template would take around this cue, with room for a few words more
-                room = max(1, n // 5)
-                first, end = max(0, p - q - room), min(len(words), p - q + n + room)
-                got = align(words[first:end], template)
-                if len(got) >= coverage * n:
-                    i, j = first + got[0][0], first + got[-1][0]
-                    hits.append((len(got) / n, len(got), name, i, j + 1))
-    hits.sort(key=lambda h: (-h[1], -h[0], h[2], h[3]))
+        where.setdefault(w, []).append(p)
+    hits = []
+    for t in made:
+        anchors = sorted(p for w in t.places for p in where.get(w, ()))
+        if not anchors or sum(min(len(where.get(w, ())), k) for w, k in Counter(t.words).items()) < t.need:
+            continue
+        upto = [0, *accumulate(w in t.set for w in words)]
+        seen = set()
+        for first, end in t.stretches(words, anchors, upto):
+            if (first, end) in seen or upto[end] - upto[first] < t.need:
+                continue
+            seen.add((first, end))
+            got = align(words[first:end], t.words)
+            if len(got) >= t.need and (t.cue is None or any(t.words[q] == t.cue for _, q in got)):
+                hits.append((len(got) / len(t.words), len(got), t.name, first + got[0][0], first + got[-1][0] + 1))
+    hits.sort(key=lambda h: (-h[1], h[4] - h[3], -h[0], h[2], h[3]))
     kept: list[tuple[float, int, str, int, int]] = []
     for h in hits:
         if all(h[4] <= k[3] or h[3] >= k[4] for k in kept):

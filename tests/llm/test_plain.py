@@ -179,6 +179,27 @@ def test_patience_alignment():
     assert licenses.scan(None) == [] and licenses.scan("") == [] and licenses.scan("the mit is a school") == []
 
 
+def test_licenses_with_words_lost_or_put_in():
+    rng = random.Random(3)
+    found = lambda t: [h[0] for h in licenses.scan("Some words before. " + t + " Some words after.")]
+    assert found(licenses.TEMPLATES["mit-text"][1].replace("hereby ", "")) == ["mit-text"]
+    assert found(licenses.TEMPLATES["isc"][1].replace("hereby ", "")) == ["isc"]
+    assert found(licenses.TEMPLATES["apache-2.0-notice"][1].replace("apache", "apahce")) == ["apache-2.0-notice"]
+    assert found(licenses.TEMPLATES["mpl-2.0"][1].replace("mozilla", "mozila")) == ["mpl-2.0"]
+    assert found(licenses.TEMPLATES["gpl-3.0-notice"][1].replace("gnu", "gun")) == ["gpl-3.0-notice"]
+    assert licenses.scan("released under the terms of the MIT license")[0][::5] == ("mit", 1.0)
+    assert found("released under the apache license") == [] and found("the rights are theirs") == []
+    for name, (_, text) in licenses.TEMPLATES.items():
+        words = text.split()
+        if len(words) >= licenses.PHRASE:
+            at = len(words) // 2
+            put_in = words[:at] + ["own"] * (len(words) // 2) + words[at:]
+            assert found(" ".join(put_in)) == [name]
+            lost = set(rng.sample(range(len(words)), len(words) // 12))
+            assert len(found(" ".join(w for q, w in enumerate(words) if q not in lost))) == 1
+    assert found(" ".join([licenses.TEMPLATES["isc"][1]] * 3)) == ["isc"] * 3
+
+
 def test_licenses_are_whole_and_told_apart():
     for name, (_, text) in licenses.TEMPLATES.items():
         assert [(h[0], h[5]) for h in licenses.scan("Before that. " + text + " and after")] == [(name, 1.0)], name
