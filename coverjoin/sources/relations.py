@@ -66,10 +66,10 @@ RELATIONS: dict[str, str] = {
     "vec2_label": "SELECT vec_id AS c0, CAST(label AS BIGINT) AS c1 FROM {embeddings}",
     "line_triple": "SELECT l_orderkey AS c0, l_partkey AS c1, l_suppkey AS c2 FROM {lineitem}",
     "first_lines": _pairs("lineitem", "l_orderkey", "l_partkey", "l_linenumber <= 2"),
-    "ternary_a": "SELECT l_orderkey % 20 AS c0, l_partkey % 20 AS c1, l_suppkey % 20 AS c2 FROM {lineitem} WHERE l_linenumber = 7 AND l_suppkey % 10 = 0",
-    "ternary_b": "SELECT l_orderkey % 20 AS c0, l_partkey % 20 AS c1, l_suppkey % 20 AS c2 FROM {lineitem} WHERE l_linenumber = 6 AND l_suppkey % 10 = 0",
-    "link_order": _pairs("lineitem", "l_orderkey % 20", "l_partkey % 20", "l_linenumber = 5 AND l_suppkey % 10 = 1"),
-    "link_part": _pairs("lineitem", "l_partkey % 20", "l_suppkey % 20", "l_linenumber = 5 AND l_suppkey % 10 = 2"),
+    "ternary_a": "SELECT l_orderkey % 20 AS c0, l_partkey % 20 AS c1, l_suppkey % 20 AS c2 FROM {lineitem} WHERE l_linenumber = 7",
+    "ternary_b": "SELECT l_orderkey % 20 AS c0, l_partkey % 20 AS c1, l_suppkey % 20 AS c2 FROM {lineitem} WHERE l_linenumber = 6",
+    "link_order": _pairs("lineitem", "l_orderkey % 20", "l_partkey % 20", "l_linenumber = 5"),
+    "link_part": _pairs("lineitem", "l_partkey % 20", "l_suppkey % 20", "l_linenumber = 5"),
     "link_supp": _pairs("lineitem", "l_suppkey % 20", "l_orderkey % 20", "l_linenumber = 5"),
 } | {f"hub{i}": _pairs("lineitem", _node("l_orderkey"), _node("l_partkey"), f"CAST(floor(l_quantity) AS BIGINT) % 8 = {i - 1} AND l_suppkey % 100 = 0") for i in range(1, 9)}
 

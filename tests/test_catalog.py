@@ -54,3 +54,15 @@ def test_thresholds_follow_the_size_of_the_relations(spark, monkeypatch):
     monkeypatch.setattr(catalog.semijoin, "reduce_all", lambda q, inst, p, m: seen.append(m) or real(q, inst, p, m))
     entry.queries()["absorb_reduce"](spark, SF)
     assert seen == [max(catalog.stats.sizes(q, inst).values())]
+
+
+def test_ternary_pair_reads_all_lines_of_its_line_numbers(spark, duck):
+    from coverjoin import catalog
+
+    lines = duck.execute("SELECT DISTINCT l_linenumber, l_orderkey % 20, l_partkey % 20, l_suppkey % 20 FROM lineitem WHERE l_linenumber >= 5").fetchall()
+    a, b, link = ([r[1:] for r in lines if r[0] == n] for n in (7, 6, 5))
+    first, second, third = {(o, p) for o, p, _ in link}, {(p, s) for _, p, s in link}, {(s, o) for o, _, s in link}
+    want = sum((u, x) in first and (v, y) in second and (w, z) in third for u, v, w in a for x, y, z in b)
+    assert entry.queries()["count_ternary_pair"](spark, SF).first().n == want > 0
+    inst = catalog.load(spark, SF, catalog.workload("ternary_pair")[0])
+    assert {n: inst[n].count() for n in ("ternary_a", "ternary_b", "link_order", "link_part", "link_supp")} == {"ternary_a": len(a), "ternary_b": len(b), "link_order": len(first), "link_part": len(second), "link_supp": len(third)}
