@@ -174,7 +174,7 @@ _add("load_run", _on("triangle_heavy", _metered(_whole, lambda m: m.by_round().a
 _add("load_one_round", _on("triangle_heavy", _metered(lambda q, inst, p, meter: hypercube_join(q, inst, p, "optimal", meter=meter), Meter.by_round)))
 _add("load_semijoin_two_rounds", _on("semijoin", _metered(lambda q, inst, p, meter: semijoin.two_way_semijoin(inst["open_order"], inst["order_part"], inst["small_part"], "o", "p", p, meter=meter), Meter.by_round)))
 _add("load_semijoin_one_round", _on("semijoin", _metered(lambda q, inst, p, meter: hypercube_join(q, inst, p, "optimal", meter=meter), Meter.by_round)))
-_add("replication", _on("triangle", _metered(_grid, lambda m: measures.replication(m, 1))))
+_add("replication", _on("triangle", lambda q, inst, p: _metered(_grid, lambda m: measures.replication(m, sum(stats.sizes(q, inst).values())))(q, inst, p)))
 _add("servers_used", _on("triangle_heavy", _metered(_whole, measures.servers_used)))
 _add("heavy_counts", _on("triangle_heavy", lambda q, inst, p: measures.heavy_counts(q, inst, p, 1 / 3, max(stats.sizes(q, inst).values()))))
 _add("intermediates", _on("triangle", lambda q, inst, p: baselines.intermediate_sizes(q, inst, ["cust_nation", "supp_nation", "cust_supp"])), f"SELECT 1 AS step, 'cust_nation' AS atom, count(*) AS tuples FROM ({relation_sql('cust_nation')}) UNION ALL SELECT 2, 'supp_nation', count(*) FROM ({join_sql(JoinQuery.of('j', 'cust_nation(c, n), supp_nation(s, n)'))}) UNION ALL SELECT 3, 'cust_supp', count(*) FROM ({_sql('triangle')})")

@@ -66,3 +66,11 @@ def test_ternary_pair_reads_all_lines_of_its_line_numbers(spark, duck):
     assert entry.queries()["count_ternary_pair"](spark, SF).first().n == want > 0
     inst = catalog.load(spark, SF, catalog.workload("ternary_pair")[0])
     assert {n: inst[n].count() for n in ("ternary_a", "ternary_b", "link_order", "link_part", "link_supp")} == {"ternary_a": len(a), "ternary_b": len(b), "link_order": len(first), "link_part": len(second), "link_supp": len(third)}
+
+
+def test_replication_is_copies_of_each_tuple(spark):
+    from coverjoin import catalog
+
+    q, _ = catalog.workload("triangle")
+    r = entry.queries()["replication"](spark, SF).first()
+    assert r.copies == r.sent / sum(catalog.stats.sizes(q, catalog.load(spark, SF, q)).values()) and 1 <= r.copies <= 64
