@@ -161,6 +161,40 @@ def test_near_lines_of_one_start_are_all_found(spark, monkeypatch):
     assert len(pairs) >= 400 and linked_share(spark, texts, pairs) >= 0.995
 
 
+def test_clusters_of_edited_lines(spark):
+    """What goes of clusters of edited copies, held against components of all alike pairs."""
+    rng = random.Random(8)
+    texts = []
+    for _ in range(60):
+        line = " ".join("".join(rng.choices("abcdefghijklmnopqrstuvwxyz", k=rng.randint(2, 9))) for _ in range(rng.randint(8, 24)))
+        own = [line]
+        for _ in range(19):
+            own.append(changed(rng, rng.choice(own), rng.randint(1, 4)))
+        texts += own
+    rng.shuffle(texts)
+    up = list(range(len(texts)))
+
+    def find(x):
+        while up[x] != x:
+            x = up[x]
+        return x
+
+    for i, j in alike_lines(texts):
+        a, b = find(i), find(j)
+        up[max(a, b)] = min(a, b)
+    want = {i for i in range(len(texts)) if find(i) != i}
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    gone = {r.doc_id for r in linededup.repeated_lines(df).collect()}
+    assert gone <= want and len(gone) >= 0.98 * len(want) > 500
+
+
+def test_lines_that_repeat_themselves(spark):
+    long = "".join(random.Random(3).choices("abcdefghij klmnop", k=3000))
+    texts = ["=" * 500, "=" * 510, "ab" * 4000, "ab" * 4100, "lorem ipsum dolor " * 300, "lorem ipsum dolor " * 310, long, long[:1500] + "!" + long[1500:]]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    assert {(r.doc_id, r.kept_doc_id) for r in linededup.repeated_lines(df).collect()} == {(1, 0), (3, 2), (5, 4), (7, 6)}
+
+
 def test_components(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(1, 30)] + [(100, 50), (50, 50), (7, 100), (200, 201)], "a long, b long")
     got = {r.node: r.root for r in components.connected_components(edges).collect()}
