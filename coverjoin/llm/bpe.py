@@ -1,7 +1,8 @@
 """BPE encoding and decoding with a segment tree over the ranks of adjacent pairs.
 
 The root of the tree is the leftmost pair of lowest rank; a merge changes three leaves, each in logarithmic time, until no
-pair can merge. Encoded blanks-free chunks are kept in a table of bounded size, as words come again and again.
+pair can merge. The distinct words of a batch are merged in step, a tree each, with trees of one size in one array; longer
+words have a tree of their own. Encoded blanks-free chunks are kept in a table of bounded size, as words come again.
 A null text counts as empty and encodes to no ids; texts of any length go through whole; rows are independent, so
 repeated rows and ids give repeated results, and an empty table gives no rows.
 """
@@ -15,15 +16,19 @@ import unicodedata
 from collections.abc import Iterator
 from functools import lru_cache
 
+import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 from tokenizers import Tokenizer
 
-from .common import id_text, small_batches
+from .common import id_text, sliced, small_batches
 
-#: Words in each of the two generations that a worker remembers; the older one goes when the newer is full.
-REMEMBERED = 400_000
+#: Chunks that a worker remembers beyond those of its batch; bytes of texts in a batch, but for a longer text.
+REMEMBERED = 250_000
+BATCH_BYTES = 4 << 20
+#: Bytes of the longest words that are merged in step.
+IN_STEP = 62
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string, n_bytes long"
 _BLANKS = r"\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
 _SPLIT = regex.compile(f"[^{_BLANKS}]+")
@@ -69,6 +74,88 @@ class PairTree:
             node[i] = value
 
 
+class PairRanks:
+    """Ranks of many pairs of ids at once: an open hash table with a rank for each pair that merges."""
+
+    MIX = np.uint64(0x9E3779B97F4A7C15)
+
+    def __init__(self, pairs: dict[int, int]):
+        self.bits = max(4, (4 * len(pairs) + 1).bit_length())
+        self.shift = np.uint64(64 - self.bits)
+        size = 1 << self.bits
+        self.key = np.full(size, -1, dtype=np.int64)
+        self.rank = np.full(size, -1, dtype=np.int32)
+        keys = np.fromiter(pairs, dtype=np.int64, count=len(pairs))
+        for key, rank, at in zip(keys.tolist(), pairs.values(), self._home(keys).tolist()):
+            while self.key[at] >= 0:
+                at = (at + 1) % size
+            self.key[at], self.rank[at] = key, rank
+
+    def _home(self, key: np.ndarray) -> np.ndarray:
+        return ((key.astype(np.uint64) * self.MIX) >> self.shift).astype(np.int64)
+
+    def of(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
+        """Ranks; -1 for pairs that don't merge and for ids below 0."""
+        key = left.astype(np.int64) << 20 | right
+        at = self._home(key)
+        held = self.key[at]
+        out = np.where(held == key, self.rank[at], -1)
+        left_over = np.flatnonzero((held != key) & (held >= 0))
+        while len(left_over):
+            at[left_over] = (at[left_over] + 1) & (len(self.key) - 1)
+            held = self.key[at[left_over]]
+            hit = held == key[left_over]
+            out[left_over[hit]] = self.rank[at[left_over[hit]]]
+            left_over = left_over[~hit & (held >= 0)]
+        return out
+
+
+class PairForest:
+    """Pair trees of many words in one array, a row each, merged in step. Leaf p of a row is the pair that starts at its
+    symbol p; the last leaf stands for places before the first and after the last symbol, and never merges."""
+
+    NONE = np.int32((1 << 31) - 1)
+
+    def __init__(self, symbols: np.ndarray, ranks: PairRanks):
+        n, self.width = symbols.shape
+        self.ids, self.ranks = symbols, ranks
+        end = self.width - 1
+        place = np.arange(self.width, dtype=np.int32)
+        self.after = np.repeat(np.minimum(place + 1, end)[None], n, axis=0)
+        last = (symbols >= 0).sum(axis=1) - 1
+        self.after[np.arange(n), last] = end
+        self.before = np.repeat(np.where(place > 0, place - 1, end)[None], n, axis=0)
+        self.node = np.full((n, 2 * self.width), self.NONE, dtype=np.int32)
+        self.node[:, self.width : -1] = self._leaves(ranks.of(symbols[:, :-1].ravel(), symbols[:, 1:].ravel()).reshape(n, -1), place[:-1])
+        for i in range(self.width - 1, 0, -1):
+            np.minimum(self.node[:, 2 * i], self.node[:, 2 * i + 1], out=self.node[:, i])
+
+    def _leaves(self, rank: np.ndarray, place: np.ndarray) -> np.ndarray:
+        return np.where(rank < 0, self.NONE, rank * self.width + place).astype(np.int32)
+
+    def merge(self, made: np.ndarray) -> None:
+        """Merge in all rows until no row's root has a pair."""
+        node, ids, after, before, end = self.node, self.ids, self.after, self.before, self.width - 1
+        rows = np.flatnonzero(node[:, 1] != self.NONE)
+        while len(rows):
+            rank, i = np.divmod(node[rows, 1], np.int32(self.width))
+            j = after[rows, i]
+            k, h = after[rows, j], before[rows, i]
+            new = made[rank]
+            ids[rows, i], ids[rows, j] = new, -1
+            after[rows, i], before[rows, k] = k, i
+            leaf = np.stack([i, h, j])
+            value = np.full(leaf.shape, self.NONE, dtype=np.int32)
+            value[0] = self._leaves(self.ranks.of(new, ids[rows, k]), i)
+            value[1] = np.where(h == end, self.NONE, self._leaves(self.ranks.of(ids[rows, h], new), h))
+            at = leaf + self.width
+            node[rows, at] = value
+            while at[0, 0] > 1:
+                at >>= 1
+                node[rows, at] = np.minimum(node[rows, 2 * at], node[rows, 2 * at + 1])
+            rows = rows[node[rows, 1] != self.NONE]
+
+
 @lru_cache(maxsize=1)
 def _newer_letters() -> re.Pattern:
     """Code points without a meaning in this Python's Unicode; later versions may make letters of them."""
@@ -77,6 +164,24 @@ def _newer_letters() -> re.Pattern:
     return re.compile("[" + "".join(f"\\U{free[a]:08x}-\\U{free[b - 1]:08x}" for a, b in zip(cuts, cuts[1:])) + "]")
 
 
+def _is_newer(text: str) -> bool:
+    if text.isascii():
+        return False
+    try:  # as most texts
+        text.encode("latin-1")
+        return False
+    except UnicodeEncodeError:
+        return _newer_letters().search(text) is not None
+
+
+def _chunks(text: str) -> list[str]:
+    """What stands between blanks, normalised."""
+    if not text.isascii():
+        text = unicodedata.normalize("NFC", text)
+    text = text.replace("Σ", "σ").lower()  # letter by letter: no final sigma
+    return _SPLIT.findall(text) if _CONTROL.search(text) else text.split()
+
+
 class Bpe:
     """Encoder and decoder of a tokenizers file of the kind: normalise, split, byte letters, BPE with a word end."""
 
@@ -98,8 +203,11 @@ class Bpe:
         self.last = [self.vocab[x + self.end] for x in byte_letters()]
         self.byte_of = {x: b for b, x in enumerate(byte_letters())}
         self.library = Tokenizer.from_file(path)
-        self.spelt: dict[str, tuple[str, str]] = {}
-        self.worn: dict[str, tuple[str, str]] = {}
+        self.ranks, self.results = PairRanks(self.pairs), np.array(self.made, dtype=np.int32)
+        self.first_of, self.last_of = np.array(self.first, dtype=np.int32), np.array(self.last, dtype=np.int32)
+        self.written = {i: str(i) for i in self.names}
+        self.ids_of: dict[str, str] = {}
+        self.tokens_of: dict[str, str] = {}
 
     def merge(self, raw: bytes) -> list[int]:
         """The ids of one word's bytes."""
@@ -135,44 +243,84 @@ class Bpe:
                 put(h, NONE if r is None else r * n + h)
         return [x for x in ids if x >= 0]
 
-    def chunk(self, chunk: str) -> tuple[str, str]:
-        """Ids and tokens of a blanks-free chunk, each joined by spaces."""
-        out = self.worn.get(chunk)
-        if out is None:
-            words = [chunk] if chunk.isalpha() else self.words.findall(chunk)
-            if len(words) == 1:
-                ids = self.merge(words[0].encode())
-                out = " ".join(map(str, ids)), self.decode(ids)
+    def spell(self, words: list[str]) -> tuple[dict[str, str], dict[str, str]]:
+        """Ids and tokens of many words, each joined by spaces; words of about the same length are merged in step."""
+        raws = [w.encode() for w in words]
+        sizes = np.fromiter(map(len, raws), dtype=np.int64, count=len(raws))
+        ids, tokens = {}, {}
+
+        def put(own: list[int], flat: list[int], ends: list[int]) -> None:
+            written, named = list(map(self.written.__getitem__, flat)), list(map(self.names.__getitem__, flat))
+            for i, a, b in zip(own, [0, *ends], ends):
+                w = words[i]
+                ids[w], tokens[w] = " ".join(written[a:b]), " ".join(named[a:b])
+
+        for i in np.flatnonzero(sizes > IN_STEP).tolist():
+            made = self.merge(raws[i])
+            put([i], made, [len(made)])
+        low, width = 0, 4
+        while low < IN_STEP:  # rows have room for their symbols, and two places more
+            high = min(width - 2, IN_STEP)
+            own = np.flatnonzero((sizes > low) & (sizes <= high))
+            for part in np.split(own, range(20_000, len(own), 20_000)) if len(own) else ():
+                n = sizes[part]
+                symbols = np.full((len(part), width), -1, dtype=np.int32)
+                raw = np.frombuffer(b"".join([raws[i] for i in part.tolist()]), dtype=np.uint8)
+                symbols[np.arange(width) < n[:, None]] = self.first_of[raw]
+                symbols[np.arange(len(part)), n - 1] = self.last_of[raw[np.cumsum(n) - 1]]
+                forest = PairForest(symbols, self.ranks)
+                forest.merge(self.results)
+                left = forest.ids >= 0
+                put(part.tolist(), forest.ids[left].tolist(), np.cumsum(left.sum(axis=1)).tolist())
+            low, width = high, 2 * width
+        return ids, tokens
+
+    def learn(self, chunks: set[str]) -> None:
+        """Make sure that the ids and tokens of these blanks-free chunks are known; others may be forgotten."""
+        new = chunks.difference(self.ids_of)
+        if len(self.ids_of) + len(new) > REMEMBERED:
+            old = chunks.difference(new)
+            self.ids_of, self.tokens_of = {c: self.ids_of[c] for c in old}, {c: self.tokens_of[c] for c in old}
+        split = {c: self.words.findall(c) for c in new if not c.isalpha()}
+        ids, tokens = self.spell(list({w for ws in split.values() for w in ws}.union(new.difference(split))))
+        for c in new:
+            ws = split.get(c)
+            if ws is None:
+                self.ids_of[c], self.tokens_of[c] = ids[c], tokens[c]
             else:
-                parts = [self.spelt.get(w) or self.chunk(w) for w in words]
-                out = " ".join([p[0] for p in parts]), " ".join([p[1] for p in parts])
-        if len(self.spelt) >= REMEMBERED:
-            self.worn, self.spelt = self.spelt, {}
-        self.spelt[chunk] = out
-        return out
+                self.ids_of[c], self.tokens_of[c] = " ".join([ids[w] for w in ws]), " ".join([tokens[w] for w in ws])
 
-    def _newer(self, text: str) -> list[tuple[str, str]]:
+    def _newer(self, text: str) -> tuple[str, str]:
         """A text with letters that this Python doesn't know: what counts as a letter there, the tokenizer's library says."""
         words = self.library.pre_tokenizer.pre_tokenize_str(self.library.normalizer.normalize_str(text))
-        made = [self.merge(bytes(map(self.byte_of.__getitem__, w))) for w, _ in words]
-        return [(" ".join(map(str, ids)), self.decode(ids)) for ids in made]
-
-    def _plain(self, text: str) -> list[tuple[str, str]]:
-        if not text.isascii():
-            if _newer_letters().search(text):
-                return self._newer(text)
-            text = unicodedata.normalize("NFC", text)
-        text = text.replace("Σ", "σ").lower()  # letter by letter: no final sigma
-        chunk = self.chunk
-        return [self.spelt.get(c) or chunk(c) for c in (_SPLIT.findall(text) if _CONTROL.search(text) else text.split())]
+        ids = [i for w, _ in words for i in self.merge(bytes(map(self.byte_of.__getitem__, w)))]
+        return " ".join(map(str, ids)), self.decode(ids)
+
+    def _special(self, text: str) -> tuple[str, str]:
+        """A text with what may be special tokens, which aren't part of any chunk."""
+        parts = []
+        for i, x in enumerate(self.added_split.split(text)):
+            if i % 2:
+                parts.append((str(self.added[x]), x))
+            elif _is_newer(x):
+                parts.append(self._newer(x))
+            else:
+                self.learn(set(own := _chunks(x)))
+                parts.append((" ".join([self.ids_of[c] for c in own]), " ".join([self.tokens_of[c] for c in own])))
+        parts = [p for p in parts if p[0]]
+        return " ".join([p[0] for p in parts]), " ".join([p[1] for p in parts])
+
+    def encode_all(self, texts: list[str]) -> Iterator[tuple[str, str]]:
+        """Ids and tokens of whole texts, each joined by spaces."""
+        alone = {i: self._special(t) if "<|" in t else self._newer(t) for i, t in enumerate(texts) if "<|" in t or _is_newer(t)}
+        chunks = [[] if i in alone else _chunks(t) for i, t in enumerate(texts)]
+        self.learn(set().union(*chunks))
+        ids, tokens = self.ids_of.__getitem__, self.tokens_of.__getitem__
+        for i, own in enumerate(chunks):
+            yield alone.get(i) or (" ".join(map(ids, own)), " ".join(map(tokens, own)))
 
     def encoded(self, text: str) -> tuple[str, str]:
-        """Ids and tokens of a whole text, each joined by spaces."""
-        if "<|" in text:
-            parts = [p for i, x in enumerate(self.added_split.split(text)) for p in ([(str(self.added[x]), x)] if i % 2 else self._plain(x))]
-        else:
-            parts = self._plain(text)
-        return " ".join([p[0] for p in parts]), " ".join([p[1] for p in parts])
+        return next(self.encode_all([text]))
 
     def encode(self, text: str) -> list[int]:
         return [int(x) for x in self.encoded(text)[0].split()]
@@ -198,10 +346,9 @@ def encode_documents(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", t
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = loaded(vocabulary)
-        for batch in batches:
+        for batch in (b for group in sliced(batches, BATCH_BYTES) for b in pa.Table.from_batches(group).combine_chunks().to_batches()):
             out: dict[str, list] = {n: [] for n in ("n_tokens", "ids_sha256", "decoded_sha256", "n_bytes") + (("ids", "decoded") if ids else ())}
-            for text in batch.column("text").to_pylist():
-                joined, decoded = model.encoded(text or "")
+            for joined, decoded in model.encode_all([t or "" for t in batch.column("text").to_pylist()]):
                 raw = decoded.encode()
                 out["n_tokens"].append(joined.count(" ") + 1 if joined else 0)
                 out["ids_sha256"].append(hashlib.sha256(joined.encode()).hexdigest())
