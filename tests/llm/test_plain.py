@@ -32,6 +32,23 @@ def test_bpe_special_tokens_and_long_words():
         assert MODEL.encode(text) == LIBRARY.encode(text, add_special_tokens=False).ids
 
 
+def test_bpe_in_step_equals_one_by_one():
+    rng = random.Random(9)
+    words = list({"".join(rng.choices("abcdetnioss", k=rng.choice([1, 2, 3, 6, 7, 14, 15, 30, 31, 62, 63, 90]))) for _ in range(600)} | {"é" * n for n in range(1, 40)})
+    ids, tokens = MODEL.spell(words)
+    for w in words:
+        made = MODEL.merge(w.encode())
+        assert ids[w] == " ".join(map(str, made)) and tokens[w] == MODEL.decode(made)
+    assert MODEL.spell([]) == ({}, {})
+
+
+def test_bpe_forgets(monkeypatch):
+    monkeypatch.setattr(bpe, "REMEMBERED", 5)
+    texts = ["the cat's hat, the end<|endoftext|>x", "", "one two three four five six seven", "the cat's hat"]
+    for _ in range(2):
+        assert [[int(x) for x in i.split()] for i, _ in MODEL.encode_all(texts)] == [LIBRARY.encode(t, add_special_tokens=False).ids for t in texts]
+
+
 def test_pair_tree():
     rng = random.Random(1)
     for n in (1, 2, 3, 7, 16):
@@ -45,12 +62,40 @@ def test_pair_tree():
 
 
 def test_language_phrases():
-    a = langid.SuffixAutomaton(["banana", "nab"])
-    assert a.phrases("banana") == 1 and a.phrases("zan") == 4
+    a = langid.SuffixAutomaton(b"banana nab")
+    assert a.phrases(b"banana") == 1 and a.phrases(b"zan") == 2 and a.phrases(b"anab zz") == 5 and a.phrases(b"") == 0
     p = langid.CrossParser({"en": ["the cat sat on the mat with the hat"], "xx": ["zuq zaq qux quz zix"]})
     assert p.predict("the mat")[0] == "en" and p.predict("zaq qux")[0] == "xx"
     assert p.predict(None)[:2] == ("und", 0.0) and p.predict("12 !!")[0] == "und" and p.predict("")[0] == "und"
     assert langid.CrossParser({}).predict("the")[0] == "und"
+    many = langid.CrossParser({f"l{i:03}": [f"word{chr(97 + i % 26)}{chr(97 + i // 26)} only here"] for i in range(300)})
+    assert len(many.languages) == 300 and many.predict("wordba only")[0] == "l001"
+
+
+def test_language_phrases_in_step():
+    """Phrases of many texts in all automata at once are those of one text in one automaton, across words."""
+    rng = random.Random(11)
+    automata = [langid.SuffixAutomaton(t) for t in (b"the cat sat on the mat", b"zuq zaq quux", b"", bytes(rng.choices(b"abc ", k=3000)))]
+    parsers = langid.Parsers(langid.ArcTable(automata))
+    texts = [bytes(rng.choices(b"thecasonmzuqb \xff", k=rng.randint(0, 60))) for _ in range(400)]
+    sizes = np.array([len(t) for t in texts])
+    got = parsers.phrases(np.frombuffer(b"".join(texts), dtype=np.uint8), np.cumsum(sizes) - sizes, sizes)
+    assert got.tolist() == [[a.phrases(t) for t in texts] for a in automata]
+
+
+@settings(max_examples=200, deadline=None)
+@given(st.lists(st.text(alphabet="abÀß İσ1.\n\0中é́", max_size=12) | st.none(), max_size=6))
+def test_running_text(texts):
+    data, cuts, letters = langid.running(texts)
+    for i, t in enumerate(texts):
+        low = (t or "").lower()
+        want = "".join(c if c.isalpha() else " " for j, c in enumerate(low) if c.isalpha() or j and low[j - 1].isalpha())
+        assert data[cuts[i] : cuts[i + 1]].tobytes().decode() == want and letters[i] == sum(c.isalpha() for c in low)
+
+
+def test_language_of_long_texts():
+    p = langid.CrossParser({"en": ["the cat sat on the mat with the hat"], "xx": ["zuq zaq qux quz zix"]})
+    assert p.predict("the cat " * 20_000)[0] == "en" and p.predict_all(["zuq zaq " * 5000, None, "the hat"])[0][0] == "xx"
 
 
 def test_t_occurrence_equals_all_pairs():
