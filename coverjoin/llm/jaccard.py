@@ -29,7 +29,7 @@ WORDS, PERCENT = 5, 80
 #: Shingles in a block of a group; how much a longer list is worth skipping (a DivideSkip parameter).
 BLOCK, SKIP = 400_000, 0.01
 _MIX = np.uint64(0x9E3779B97F4A7C15)
-REMEMBERED = 400_000
+REMEMBERED = 150_000
 
 
 class _WordHashes(dict):
