@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
 from functools import reduce
 
@@ -66,13 +67,61 @@ _add("case_stars_gather", _on("hub_triangle", worst_case_join, threshold=1), _sq
 _add("case_stars", _on("hub_triangle", worst_case_join, threshold=4), _sql("hub_triangle"))
 _add("case_grouped", _on("triangle_heavy", worst_case_join), _sql("triangle_heavy"))
 _add("case_grouped_even", _on("even_cycle_heavy", worst_case_join), _sql("even_cycle_heavy"))
-_add("case_partnered", _on("even_cycle_heavy", worst_case_join, threshold=900), _sql("even_cycle_heavy"))
-_add("case_opened", _on("triangle_heavy", worst_case_join, forced="opened"), _sql("triangle_heavy"))
-_add("case_opened_cycle", _on("five_cycle", worst_case_join, threshold=14, forced="opened"), _sql("five_cycle"))
+_add("case_opened_forced", _on("triangle_heavy", worst_case_join, forced="opened"), _sql("triangle_heavy"))
 _add("case_slack_light", _on("star3", worst_case_join, threshold=1e9), _sql("star3"))
 _add("case_slack_heavy", _on("star3", worst_case_join), _sql("star3"))
-_add("case_packing_cycles", _on("two_triangles", worst_case_join, prefer="cycles"), _sql("two_triangles"))
-_add("heavy_of_second", _on("edge_edge_triangle", worst_case_join, threshold=4000), _sql("edge_edge_triangle"))
+_add("packing_cycles", _on("two_triangles", worst_case_join, prefer="cycles"), _sql("two_triangles"))
+
+
+def _flagged_sql(q: JoinQuery, threshold: float, chosen: frozenset[str]) -> str:
+    """The facts of one combination of heavy variables, and the join over them."""
+    with_heavy = []
+    for x in q.vars:
+        each = " UNION ALL ".join(f"SELECT c{a.vars.index(x)} AS value, count(*) AS d FROM ({relation_sql(a.table)}) GROUP BY 1" for a in q.on(x))
+        with_heavy.append(f"heavy_{x} AS MATERIALIZED (SELECT value FROM ({each}) GROUP BY value HAVING max(d) > {threshold})")
+    for a in q.atoms:
+        where = " AND ".join(f"c{i} {'' if v in chosen else 'NOT '}IN (SELECT value FROM heavy_{v})" for i, v in enumerate(a.vars))
+        with_heavy.append(f"of_{a.name} AS MATERIALIZED (SELECT {', '.join(f'c{i} AS {v}' for i, v in enumerate(a.vars))} FROM ({relation_sql(a.table)}) WHERE {where})")
+    return f"WITH {', '.join(with_heavy)} SELECT {', '.join(q.head)} FROM {' NATURAL JOIN '.join(f'of_{a.name}' for a in _linked(q))}"
+
+
+def _linked(q: JoinQuery) -> list[Atom]:
+    """Atoms in an order in which each shares a variable with one before it, where it can."""
+    left, out, seen = list(q.atoms), [], set()
+    while left:
+        out.append(max(left, key=lambda a: len(a.set & seen)))
+        left.remove(out[-1])
+        seen |= out[-1].set
+    return out
+
+
+#: One combination each, over relations whose value 0 is heavy: its name, shape, heavy variables, the case that it must take,
+#: and the packing.
+COMBINATIONS: dict[str, tuple[str, str, str, str]] = {
+    "case_partnered": ("eight_cycle", "a b c f g", "partnered", "zeros"),
+    "case_grouped_corners": ("six_cycle_chords", "u x", "grouped", "zeros"),
+    "case_opened": ("hub_path_triangle", "b d", "opened", "zeros"),
+    "case_opened_cycle": ("five_cycle", "a c", "opened", "zeros"),
+    "heavy_of_second": ("hub_path_triangle", "b", "partnered", "zeros"),
+    "heavy_of_cycle": ("hub_path_triangle", "d", "grouped", "zeros"),
+    "case_packing_zeros": ("hub_two_triangles", "c d f", "partnered", "zeros"),
+    "case_packing_cycles": ("hub_two_triangles", "c d f", "opened", "cycles"),
+    "case_slack_leaf_heavy": ("hub_path_triangle_leaf", "f d", "slack heavy", "zeros"),
+    "case_slack_cycle_heavy": ("hub_path_triangle_leaf", "d", "slack light", "zeros"),
+}
+#: Above this many facts of a relation a hub value is heavy: at the sizes that the relations have, 0 is and no other.
+HUB = 9
+
+
+def _combination(shape: str, chosen: str, case: str, prefer: str) -> tuple[Query, str]:
+    q, p = workload(shape)
+    heavy = frozenset(chosen.split())
+    forced = "opened" if case == "opened" else None
+    return (lambda spark, sf_dir: engine.solve_configuration(q, load(spark, sf_dir, q), heavy, case, Options(p, threshold=HUB, prefer=prefer, forced=forced))), _flagged_sql(q, HUB, heavy)
+
+
+for _n, _c in COMBINATIONS.items():
+    _add(_n, *_combination(*_c))
 
 
 def _product(q: JoinQuery, inst: dict, p: int) -> DataFrame:
@@ -103,7 +152,22 @@ _add("degree_tuple", _on("guarded", lambda q, inst, p: stats.tuple_degrees(inst[
 _add("heavy_values", _on("triangle_heavy", lambda q, inst, p: stats.heavy_values(q, inst, "p", 40)), f"SELECT value, max(d) AS degree FROM ({_PART_BOTH}) GROUP BY value HAVING max(d) > 40")
 _add("heavy_values_sketch", _on("triangle_heavy", lambda q, inst, p: stats.heavy_candidates(inst["order_part"], "p", 40)), f"SELECT c1 AS value, count(*) AS degree FROM ({relation_sql('order_part')}) GROUP BY c1 HAVING count(*) > 40")
 _add("relation_sizes", _on("path_triangle", lambda q, inst, p: stats.relation_sizes(q, inst)), " UNION ALL ".join(f"SELECT '{a.name}' AS relation, count(*) AS tuples FROM ({relation_sql(a.table)})" for a in workload("path_triangle")[0].atoms))
-_add("skew_free_report", _on("triangle", lambda q, inst, p: stats.skew_free_report(q, inst, shares_for(q, p))))
+
+
+
+def _skew_free_sql() -> str:
+    q, p = workload("triangle")
+    shares = shares_for(q, p)
+    most = " UNION ALL ".join(f"SELECT count(*) AS n FROM ({relation_sql(a.table)})" for a in q.atoms)
+    rows = []
+    for a in q.atoms:
+        for columns in [[v] for v in a.vars] + [list(a.vars)]:
+            by, cut = ", ".join(f"c{a.vars.index(v)}" for v in columns), math.prod(shares[v] for v in columns)
+            rows.append(f"SELECT '{a.name}' AS relation, '{','.join(columns)}' AS columns, (SELECT max(d) FROM (SELECT count(*) AS d FROM ({relation_sql(a.table)}) GROUP BY {by})) AS degree, (SELECT max(n) FROM ({most})) / CAST({cut} AS DOUBLE) AS allowed")
+    return f"SELECT *, degree <= allowed AS holds FROM ({' UNION ALL '.join(rows)})"
+
+
+_add("skew_free_report", _on("triangle", lambda q, inst, p: stats.skew_free_report(q, inst, shares_for(q, p))), _skew_free_sql())
 _add("light_heavy_split", _on("triangle_heavy", lambda q, inst, p: reduce(DataFrame.unionByName, [df.withColumn("part", F.lit(n)) for n, df in zip(("light", "heavy"), stats.split_by_heavy(inst["order_part"], "p", stats.heavy_values(q, inst, "p", 40)))]).groupBy("part").agg(F.count(F.lit(1)).alias("tuples"))), f"WITH h AS (SELECT value FROM ({_PART_BOTH}) GROUP BY value HAVING max(d) > 40) SELECT CASE WHEN c1 IN (SELECT value FROM h) THEN 'heavy' ELSE 'light' END AS part, count(*) AS tuples FROM ({relation_sql('order_part')}) GROUP BY 1")
 
 
@@ -115,12 +179,9 @@ def _configured(q: JoinQuery, inst: dict, p: int, chosen: frozenset[str]) -> Dat
 
 def _configured_sql(chosen: str) -> str:
     q, _ = workload("hub_triangle")
-    with_heavy = []
-    for x in q.vars:
-        each = " UNION ALL ".join(f"SELECT c{a.vars.index(x)} AS value, count(*) AS d FROM ({relation_sql(a.table)}) GROUP BY 1" for a in q.on(x))
-        with_heavy.append(f"h{x} AS (SELECT value FROM ({each}) GROUP BY value HAVING max(d) > 5)")
-    parts = [f"SELECT '{a.name}' AS relation, c0, c1 FROM ({relation_sql(a.table)}) WHERE " + " AND ".join(f"c{i} {'' if v in chosen else 'NOT '}IN (SELECT value FROM h{v})" for i, v in enumerate(a.vars)) for a in q.atoms]
-    return f"WITH {', '.join(with_heavy)} " + " UNION ALL ".join(parts)
+    text = _flagged_sql(q, 5, frozenset(chosen))
+    parts = " UNION ALL ".join(f"SELECT '{a.name}' AS relation, {a.vars[0]} AS c0, {a.vars[1]} AS c1 FROM of_{a.name}" for a in q.atoms)
+    return f"{text[: text.rindex(' SELECT ' + ', '.join(q.head))]} {parts}"
 
 
 _add("config_instance", _on("hub_triangle", _configured, chosen=frozenset("x")), _configured_sql("x"))
@@ -138,7 +199,7 @@ _add("config_union", _on("hub_triangle", _config_union), _sql("hub_triangle"))
 def _fixed(q: JoinQuery, inst: dict, p: int) -> DataFrame:
     heavy = find_heavy(q, inst, 5)
     own = heavy.instance(q, frozenset("x"))
-    tuples = engine.heavy_tuples(q, own, frozenset("x"), heavy.values)
+    tuples = engine.heavy_tuples(q, own, frozenset("x"), heavy, True)
     return own["hub1"].join(F.broadcast(tuples), "x").select("x", "y")
 
 
@@ -146,15 +207,26 @@ _add("fix_tuple_instance", _on("hub_triangle", _fixed), f"SELECT c0 AS x, c1 AS
 
 
 def _groups(q: JoinQuery, inst: dict, p: int, weighted: bool) -> DataFrame:
+    """Groups of servers for the heavy values of x: equal, or by the part of the facts of hub1 that each is in."""
     heavy = find_heavy(q, inst, 5)
     own = heavy.instance(q, frozenset("x"))
-    tuples = engine.heavy_tuples(q, own, frozenset("x"), heavy.values)
-    n = F.greatest(F.lit(1), F.ceil(F.col("x") / 8)) if weighted else 3
-    return engine.allocate(tuples, {"y": n}).select("gid", "x", "size", "base")
+    tuples = engine.heavy_tuples(q, own, frozenset("x"), heavy, True)
+    if weighted:
+        tuples = tuples.join(stats.column_degrees(inst["hub1"], "x").withColumnRenamed("value", "x"), "x")
+    n = F.greatest(F.lit(1), F.ceil(F.lit(p) * F.col("degree") / inst["hub1"].count())) if weighted else 3
+    return engine.allocate(tuples, {"y": n}).select("gid", "x", "size", F.col("base").cast("long").alias("base"))
 
 
-_add("group_alloc_equal", _on("hub_triangle", _groups, weighted=False))
-_add("group_alloc_weighted", _on("hub_triangle", _groups, weighted=True))
+def _groups_sql(weighted: bool) -> str:
+    hub = relation_sql("hub1")
+    size = f"greatest(1, CAST(ceil({workload('hub_triangle')[1]} * d / (SELECT count(*) FROM ({hub}))) AS INT))" if weighted else "3"
+    text = _flagged_sql(workload("hub_triangle")[0], 5, frozenset("x"))
+    text = text[: text.rindex(" SELECT x, y, z")]
+    return f"{text}, g AS (SELECT value AS x, {size} AS size FROM heavy_x JOIN (SELECT c0, count(*) AS d FROM ({hub}) GROUP BY c0) ON c0 = value) SELECT CAST(row_number() OVER (ORDER BY x) - 1 AS INT) AS gid, x, CAST(size AS INT) AS size, CAST(coalesce(sum(size) OVER (ORDER BY x ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS base FROM g"
+
+
+_add("group_alloc_equal", _on("hub_triangle", _groups, weighted=False), _groups_sql(False))
+_add("group_alloc_weighted", _on("hub_triangle", _groups, weighted=True), _groups_sql(True))
 
 
 def _metered(run: Callable, what: Callable[[Meter], DataFrame]) -> Callable:
@@ -176,7 +248,40 @@ _add("load_semijoin_two_rounds", _on("semijoin", _metered(lambda q, inst, p, met
 _add("load_semijoin_one_round", _on("semijoin", _metered(lambda q, inst, p, meter: hypercube_join(q, inst, p, "optimal", meter=meter), Meter.by_round)))
 _add("replication", _on("triangle", lambda q, inst, p: _metered(_grid, lambda m: measures.replication(m, sum(stats.sizes(q, inst).values())))(q, inst, p)))
 _add("servers_used", _on("triangle_heavy", _metered(_whole, measures.servers_used)))
-_add("heavy_counts", _on("triangle_heavy", lambda q, inst, p: measures.heavy_counts(q, inst, p, 1 / 3, max(stats.sizes(q, inst).values()))))
+
+
+
+def _heavy_counts_sql() -> str:
+    q, p = workload("triangle_heavy")
+    most = " UNION ALL ".join(f"SELECT count(*) AS n FROM ({relation_sql(a.table)})" for a in q.atoms)
+    rows = []
+    for x in q.vars:
+        each = " UNION ALL ".join(f"SELECT c{a.vars.index(x)} AS value, count(*) AS d FROM ({relation_sql(a.table)}) GROUP BY 1" for a in q.on(x))
+        rows.append(f"SELECT '{x}' AS variable, (SELECT count(*) FROM (SELECT value FROM ({each}) GROUP BY value HAVING max(d) > (SELECT max(n) FROM ({most})) / 6.0)) AS heavy, CAST({len(q.on(x)) * 6} AS BIGINT) AS cap")
+    return " UNION ALL ".join(rows)
+
+
+_add("heavy_counts", _on("triangle_heavy", lambda q, inst, p: measures.heavy_counts(q, inst, p, 1 / 3, max(stats.sizes(q, inst).values())).withColumn("cap", F.round("cap").cast("long"))), _heavy_counts_sql())
+
+
+def _load_vs_bound(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """For some workloads: cases that ran, measured load and rounds with those of statistics and filters, the load that the
+    exponent predicts, its lower bound, how far apart they are in units of log p, and whether the model's conditions hold."""
+    parts = []
+    for name in ("triangle", "triangle_heavy", "even_cycle_heavy", "star3", "triangle_two_leaves", "event_triangle"):
+        q, p = workload(name)
+        inst, meter = load(spark, sf_dir, q), Meter()
+        n = stats.sizes(q, inst)
+        m = max(1, *n.values())
+        worst_case_join(q, inst, p, meter=meter)
+        predicted = measures.predicted_load("whole", q, m, p)
+        own = meter.by_round().agg(F.max("load").alias("load"), F.max(F.when(F.col("round") > 0, F.col("load"))).alias("join_load"), F.count(F.lit(1)).alias("rounds"), F.sum("sent").alias("sent"))
+        facts = {"query": name, "p": p, "m": m, "predicted": predicted, "lower_bound": measures.lower_bound(q, m, p, meter.rounds()), "holds": all(measures.preconditions(q, m, p).values()), "least_sent": measures.replication_or_binary(q, n, p, m)}
+        parts.append(own.select(*(F.lit(v).alias(k) for k, v in facts.items()), "load", "join_load", "rounds", (F.col("sent") / sum(n.values())).alias("copies"), (F.col("join_load") / predicted / max(1.0, math.log2(p))).alias("slack")))
+    return reduce(DataFrame.unionByName, parts)
+
+
+_add("load_vs_bound", _load_vs_bound)
 _add("intermediates", _on("triangle", lambda q, inst, p: baselines.intermediate_sizes(q, inst, ["cust_nation", "supp_nation", "cust_supp"])), f"SELECT 1 AS step, 'cust_nation' AS atom, count(*) AS tuples FROM ({relation_sql('cust_nation')}) UNION ALL SELECT 2, 'supp_nation', count(*) FROM ({join_sql(JoinQuery.of('j', 'cust_nation(c, n), supp_nation(s, n)'))}) UNION ALL SELECT 3, 'cust_supp', count(*) FROM ({_sql('triangle')})")
 _add("output_vs_bound", _on("dense_triangle", lambda q, inst, p: hypercube_join(q, inst, p, "half").agg(F.count(F.lit(1)).alias("rows")).withColumn("bound", F.round(F.lit(measures.output_bound(q, stats.sizes(q, inst)))).cast("long"))), f"SELECT count(*) AS rows, CAST(1728 AS BIGINT) AS bound FROM ({_sql('dense_triangle')})")
 _add("extmem_triangle", _on("triangle", lambda q, inst, p: measures.simulate_external(q, inst, 6000, 100)[0]), _sql("triangle"))

@@ -6,11 +6,11 @@ row), not a loop. Combinations are disjoint, so results are united without a dis
 
 from __future__ import annotations
 
-from dataclasses import dataclass, replace
+from dataclasses import dataclass
 from fractions import Fraction
 from functools import reduce
 from itertools import combinations
-from math import ceil, floor
+from math import floor
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -18,13 +18,15 @@ from pyspark.sql import functions as F
 from .. import covers
 from ..query import Atom, JoinQuery
 from ..structure import absorb, components, is_simple, isolated_vars, residual, restrict
-from .grid import SERVER, Meter, local_join, route
+from .grid import SERVER, Meter, coordinate, everywhere, local_join, route
 from .hypercube import Instance, hypercube_join
 from .semijoin import reduce_all, skew_semijoin
-from .stats import heavy_values, sizes
+from .stats import column_degrees, heavy_values, sizes
 
 #: Variables beyond which combinations are refused: their number doubles with each.
 MOST_VARS = 12
+#: Rows of a table that may be sent everywhere or numbered on one task. The paper's thresholds keep far below; a caller's may not.
+MOST_ROWS = 1_000_000
 
 
 @dataclass(frozen=True)
@@ -41,15 +43,32 @@ class Options:
     c: float = 1.0  # the constant in group sizes
 
     def at(self, round: int, label: str, df: DataFrame) -> None:
+        """Count what a round sends; df is the very table that is placed or broadcast, with its servers."""
         if self.meter is not None:
             self.meter.add(round, label, df)
 
 
+_HELD: list[DataFrame] = []
+
+
+def held(df: DataFrame) -> DataFrame:
+    """Keep a table that a plan reads again and again, until release()."""
+    _HELD.append(df.persist())
+    return df
+
+
+def release() -> None:
+    """Give back what the plans made so far keep; their results are computed anew if they are asked for again."""
+    while _HELD:
+        _HELD.pop().unpersist()
+
+
 @dataclass(frozen=True)
 class Heavy:
-    """Heavy values of every variable at one threshold, as small tables, and which combinations have tuples everywhere."""
+    """Heavy values of every variable, as small tables, how many there are, and which combinations have tuples everywhere."""
 
     values: dict[str, DataFrame]
+    counts: dict[str, int]
     flagged: Instance
     patterns: dict[str, dict[tuple[bool, ...], int]]
 
@@ -59,11 +78,19 @@ class Heavy:
         for a in q.atoms:
             df = self.flagged[a.name]
             for v in a.vars:
-                flag = F.col(f"_heavy_{v}")
-                df = df.where(flag if v in chosen else ~flag)
+                if self.any_heavy(v):
+                    flag = F.col(f"_heavy_{v}")
+                    df = df.where(flag if v in chosen else ~flag)
             out[a.name] = df.select(*a.vars)
         return out
 
+    def any_heavy(self, x: str) -> bool:
+        return bool(self.counts.get(x))
+
+    def facts(self, a: Atom, chosen: frozenset[str]) -> int:
+        """Facts of an atom whose heavy values stand exactly at the chosen variables."""
+        return self.patterns[a.name].get(tuple(v in chosen for v in a.vars), 0)
+
     def configurations(self, q: JoinQuery, among: tuple[str, ...] | None = None) -> list[frozenset[str]]:
         """Sets of heavy variables under which no relation is empty; with among, only those of these variables."""
         free = among if among is not None else q.vars
@@ -78,22 +105,31 @@ class Heavy:
         return out
 
 
-def find_heavy(q: JoinQuery, inst: Instance, threshold: float, among: tuple[str, ...] | None = None) -> Heavy:
-    """One round of statistics; what comes to the driver is a count for each atom and pattern of heavy positions."""
+def find_heavy(q: JoinQuery, inst: Instance, threshold: float | dict[str, float], among: tuple[str, ...] | None = None, known: dict[str, int] | None = None) -> Heavy:
+    """The round of statistics: two jobs that run while the plan is made, one where no value is heavy. What comes to the
+    driver is a count for each variable and for each atom and pattern of heavy positions; known has sizes of relations."""
     free = among if among is not None else q.vars
-    values = {x: heavy_values(q, inst, x, threshold).select("value").persist() for x in free}
+    limit = threshold if isinstance(threshold, dict) else dict.fromkeys(q.vars, threshold)
+    values = {x: held(heavy_values(q, inst, x, limit[x]).select("value")) for x in free}
+    each = [df.agg(F.count(F.lit(1)).alias("n")).select(F.lit(x).alias("x"), "n") for x, df in values.items()]
+    counts = {r["x"]: r["n"] for r in reduce(DataFrame.unionByName, each).collect()}
+    for x, n in counts.items():
+        if n > MOST_ROWS:
+            raise ValueError(f"{n} heavy values of {x}: the threshold is too low")
+    if known and not any(counts.values()):
+        return Heavy(values, counts, dict(inst), {a.name: {(False,) * len(a.vars): known[a.name]} for a in q.atoms})
     flagged, counted = {}, []
     for a in q.atoms:
         df = inst[a.name]
         for v in a.vars:
             flag = f"_heavy_{v}"
-            df = df.join(F.broadcast(values[v].select(F.col("value").alias(v), F.lit(True).alias(flag))), v, "left").withColumn(flag, F.coalesce(flag, F.lit(False))) if v in free else df.withColumn(flag, F.lit(False))
+            df = df.join(F.broadcast(values[v].select(F.col("value").alias(v), F.lit(True).alias(flag))), v, "left").withColumn(flag, F.coalesce(flag, F.lit(False))) if counts.get(v) else df.withColumn(flag, F.lit(False))
         flagged[a.name] = df
         counted.append(df.groupBy(F.array(*(f"_heavy_{v}" for v in a.vars)).alias("pattern")).agg(F.count(F.lit(1)).alias("n")).select(F.lit(a.name).alias("atom"), "pattern", "n"))
     patterns: dict[str, dict[tuple[bool, ...], int]] = {a.name: {} for a in q.atoms}
     for r in reduce(DataFrame.unionByName, counted).collect():
         patterns[r["atom"]][tuple(r["pattern"])] = r["n"]
-    return Heavy(values, flagged, patterns)
+    return Heavy(values, counts, flagged, patterns)
 
 
 def _empty(q: JoinQuery, inst: Instance) -> DataFrame:
@@ -106,30 +142,37 @@ def _united(q: JoinQuery, inst: Instance, parts: list[DataFrame]) -> DataFrame:
     return reduce(DataFrame.unionByName, parts) if parts else _empty(q, inst)
 
 
-def _natural(parts: list[tuple[DataFrame, tuple[str, ...]]]) -> DataFrame:
-    """Small tables joined on what they share; those that share nothing make a product of small tables."""
+def _small(df: DataFrame, rows: int) -> DataFrame:
+    """A side of a join that is sent everywhere while its counted rows allow that."""
+    return F.broadcast(df) if rows <= MOST_ROWS else df
+
+
+def _natural(parts: list[tuple[DataFrame, tuple[str, ...], int]]) -> DataFrame:
+    """Tables of heavy values joined on what they share; those that share nothing make a product."""
     out, seen = None, set()
     left = list(parts)
     while left:
-        df, vars = nxt = max(left, key=lambda part: len(seen & set(part[1])))
+        df, vars, rows = nxt = max(left, key=lambda part: len(seen & set(part[1])))
         left.remove(nxt)
         if out is None:
             out = df
         elif on := [v for v in vars if v in seen]:
-            out = out.join(F.broadcast(df), on)
+            out = out.join(_small(df, rows), on)
         else:
-            out = out.crossJoin(F.broadcast(df))
+            out = out.crossJoin(_small(df, rows))
         seen |= set(vars)
     return out
 
 
-def heavy_tuples(q: JoinQuery, inst: Instance, chosen: frozenset[str], values: dict[str, DataFrame]) -> DataFrame:
-    """All tuples of heavy values that the atoms between heavy variables allow, with a number (gid): O(p) rows or so, by the
-    threshold, numbered on one task."""
-    inner = [(inst[a.name], a.vars) for a in q.atoms if a.set <= chosen]
-    covered = {v for _, vs in inner for v in vs}
-    lone = [(values[x].select(F.col("value").alias(x)), (x,)) for x in sorted(chosen - covered)]
+def heavy_tuples(q: JoinQuery, inst: Instance, chosen: frozenset[str], heavy: Heavy, checked: bool = False) -> DataFrame:
+    """All tuples of heavy values that the atoms between heavy variables allow, with a number (gid): O(p) rows or so by the
+    paper's thresholds, numbered on one task. With another threshold they are counted first (checked)."""
+    inner = [(inst[a.name], a.vars, heavy.facts(a, chosen)) for a in q.atoms if a.set <= chosen]
+    covered = {v for _, vs, _ in inner for v in vs}
+    lone = [(heavy.values[x].select(F.col("value").alias(x)), (x,), heavy.counts[x]) for x in sorted(chosen - covered)]
     out = _natural(inner + lone)
+    if checked and (n := out.count()) > MOST_ROWS:
+        raise ValueError(f"{n} tuples of heavy values: the threshold is too low")
     return out.withColumn("gid", F.row_number().over(Window.orderBy(*sorted(chosen))) - 1)
 
 
@@ -166,7 +209,7 @@ def _residual_parts(q: JoinQuery, inst: Instance, chosen: frozenset[str], tuples
             one = x if x in bound else y
             df = df.join(bound[one], one)
         else:
-            df = df.crossJoin(keys.select("gid"))  # every group needs the whole relation
+            df = df.crossJoin(F.broadcast(tuples.select("gid")))  # every group needs the whole relation
         parts[a.name] = (df.select("gid", x, y), a.vars)
     return bound, parts
 
@@ -181,13 +224,15 @@ def _in_groups(q: JoinQuery, inst: Instance, chosen: frozenset[str], groups: Dat
         sent = route(df.join(place_by, "gid"), vars, {x: F.col(f"_dim_{x}") for x in dims}, F.col("base"), o.seed)
         o.at(round, name, sent)
         routed.append((sent.select(SERVER, "gid", *vars), vars))
+    o.at(round, "heavy tuples", everywhere(groups, o.p))
     out = local_join(routed, [SERVER, "gid"], o.p) if routed else groups.select("gid")
     return out.join(F.broadcast(groups.select("gid", *sorted(chosen))), "gid").select(*q.head)
 
 
 def heavier(q: JoinQuery, inst: Instance, values: dict[str, DataFrame], threshold: float) -> dict[str, DataFrame]:
     """Values that only a lower threshold makes heavy, for the variables that have some."""
-    more = {v: heavy_values(q, inst, v, threshold).select("value").join(F.broadcast(values[v]), "value", "left_anti").persist() for v in q.vars}
+    more = {v: heavy_values(q, inst, v, threshold).select("value").join(F.broadcast(values[v]), "value", "left_anti") for v in q.vars}
+    more = {v: held(df) for v, df in more.items()}
     counted = [df.agg(F.count(F.lit(1)).alias("n")).select(F.lit(v).alias("v"), "n") for v, df in more.items()]
     some = {r["v"] for r in reduce(DataFrame.unionByName, counted).collect() if r["n"]}
     return {v: df for v, df in more.items() if v in some}
@@ -199,12 +244,14 @@ def run_trivial(q: JoinQuery, inst: Instance) -> DataFrame:
     return reduce(lambda df, a: df.join(inst[a.name], list(a.vars), "left_semi"), others, inst[first.name]).select(*q.head)
 
 
-def run_light(q: JoinQuery, inst: Instance, o: Options, round: int = 1) -> DataFrame:
-    """All values light: one round with weight 1/2 on every variable."""
-    return hypercube_join(q, inst, o.p, "half", seed=o.seed, local=o.local, meter=o.meter, round=round)
+def run_light(q: JoinQuery, inst: Instance, o: Options, weight: dict[str, Fraction] | None = None, round: int = 1) -> DataFrame:
+    """All values light: one round by the variables' weights (1/2 each where the packing is tight). Where there are slack
+    variables, their dimensions are one side of the grid and those of the tight part the other."""
+    cover = weight or dict.fromkeys(q.vars, Fraction(1, 2))
+    return hypercube_join(q, inst, o.p, cover, seed=o.seed, local=o.local, meter=o.meter, round=round)
 
 
-def run_stars(q: JoinQuery, inst: Instance, chosen: frozenset[str], more: dict[str, DataFrame], o: Options) -> DataFrame:
+def run_stars(q: JoinQuery, inst: Instance, chosen: frozenset[str], heavy: Heavy, more: dict[str, DataFrame], o: Options) -> DataFrame:
     """No atom between light variables: those are split once more at the lower threshold. Around what is still light, atoms
     are stars, sent by their centres; all other facts are few and go everywhere."""
     light = tuple(v for v in q.vars if v not in chosen)
@@ -233,64 +280,74 @@ def run_stars(q: JoinQuery, inst: Instance, chosen: frozenset[str], more: dict[s
             seen = set(near.vars)
             for a in sorted(far, key=lambda a: -len(a.set & seen)):
                 on = [v for v in a.vars if v in seen]
-                out = out.join(F.broadcast(own[a.name]), on) if on else out.crossJoin(F.broadcast(own[a.name]))
+                few = _small(own[a.name], heavy.facts(a, chosen))
+                o.at(2, a.name, everywhere(own[a.name], o.p))
+                out = out.join(few, on) if on else out.crossJoin(few)
                 seen |= a.set
             parts.append(out.select(*q.head))
     return _united(q, inst, parts)
 
 
-def run_grouped(q: JoinQuery, inst: Instance, chosen: frozenset[str], values: dict[str, DataFrame], o: Options) -> DataFrame:
-    """No light variable stands alone: equal groups, one for each heavy tuple, with weight 1/2 on the light variables."""
-    light = [v for v in q.vars if v not in chosen]
-    tuples = heavy_tuples(q, inst, chosen, values)
-    size = max(1, floor(o.c * o.p ** (len(light) / len(q.vars)) + 1e-9))
-    rest = JoinQuery("rest", tuple(Atom(a.name, a.vars) for a in q.atoms if not a.set & chosen), tuple(light))
-    shares = covers.round_shares(rest, covers.cover_shares(rest, dict.fromkeys(light, Fraction(1, 2)), size), size)
-    groups = allocate(tuples, shares)
-    bound, parts = _residual_parts(q, inst, chosen, tuples)
-    return _in_groups(q, inst, chosen, groups, bound, parts, light, o, 3)
+def opened_variables(q: JoinQuery, f: dict[str, Fraction], chosen: frozenset[str]) -> list[str]:
+    """One heavy variable of each odd cycle of halves that has some: the one that opens the cycle."""
+    cycles = ({v for n in cycle for v in q.atom(n).vars} for cycle in covers.odd_cycles(q, f))
+    return [next(v for v in sorted(chosen) if v in around) for around in cycles if around & chosen]
+
 
+def run_groups(q: JoinQuery, inst: Instance, chosen: frozenset[str], heavy: Heavy, m: int, f: dict[str, Fraction], o: Options, round: int = 3) -> DataFrame:
+    """A group of servers for each tuple of heavy values, in it a grid with a dimension for each light variable.
 
-def run_partnered(q: JoinQuery, inst: Instance, chosen: frozenset[str], values: dict[str, DataFrame], m: int, o: Options, inner: int | None = None, k: int | None = None, round: int = 3) -> DataFrame:
-    """Some light variables stand alone, each tied by an atom of weight 1 to a heavy partner: a group has a grid for the
-    others and a dimension for each lone variable, as long as its list is in that group."""
-    p, k = inner or o.p, k or len(q.vars)
+    A variable that light atoms hold gets p to the power of its weight over the cover number. One that stands alone, its
+    atoms' other ends being heavy, gets as much as both it and its partner would, times the part of all facts that its list
+    in that group is; over all groups that adds up to the same.
+    """
+    weight = covers.variable_weights(q, f)
+    rho = sum(weight.values(), Fraction(0))
     light = [v for v in q.vars if v not in chosen]
     lone = isolated_vars(residual(q, chosen)) & set(light)
     rest = [v for v in light if v not in lone]
-    tuples = heavy_tuples(q, inst, chosen, values)
+    tuples = heavy_tuples(q, inst, chosen, heavy, o.threshold is not None)
     bound, parts = _residual_parts(q, inst, chosen, tuples)
     dims: dict[str, F.Column | int] = {}
     if rest:
-        size = max(1, floor(o.c * p ** (len(rest) / k) + 1e-9))
+        size = max(1, floor(o.c * o.p ** float(sum(weight[x] for x in rest) / rho) + 1e-9))
         own = JoinQuery("rest", tuple(Atom(a.name, a.vars) for a in q.atoms if a.set <= set(rest)), tuple(rest))
-        dims |= covers.round_shares(own, covers.cover_shares(own, dict.fromkeys(rest, Fraction(1, 2)), size), size)
+        dims |= covers.round_shares(own, covers.cover_shares(own, {x: weight[x] for x in rest}, size), size)
+    mate = covers.partners(q, covers.open_cycles(q, f, opened_variables(q, f, chosen)), chosen)
     for x in sorted(lone):
+        both = weight[x] + weight[mate[x]] if x in mate else weight[x]
         count = bound[x].groupBy("gid").agg(F.count(F.lit(1)).alias(f"_n_{x}"))
         tuples = tuples.join(count, "gid")  # a group without values for x has no result
-        dims[x] = F.greatest(F.lit(1), F.ceil(F.lit(float(p ** (2 / k))) * F.col(f"_n_{x}") / m))
+        dims[x] = F.greatest(F.lit(1), F.ceil(F.lit(o.p ** float(both / rho)) * F.col(f"_n_{x}") / m))
     groups = allocate(tuples, dims)
     return _in_groups(q, inst, chosen, groups, bound, parts, [*rest, *sorted(lone)], o, round)
 
 
-def run_opened(q: JoinQuery, inst: Instance, chosen: frozenset[str], values: dict[str, DataFrame], m: int, f: dict[str, Fraction], o: Options) -> DataFrame:
-    """An odd cycle has a heavy variable: one of each such cycle is taken out first, which opens the cycle into a path with
-    weights 1 and 0; what is left runs with partners inside groups of the size that those variables give."""
-    out = [next(v for v in q.vars if v in chosen and any(v in q.atom(n).vars for n in cycle)) for cycle in covers.odd_cycles(q, f) if any(v in chosen for n in cycle for v in q.atom(n).vars)]
-    k = len(q.vars) - len(out)
-    inner = max(1, floor(o.c * o.p ** (k / len(q.vars)) + 1e-9))
-    return run_partnered(q, inst, chosen, values, m, o, inner, k, round=5)
+def run_opened(q: JoinQuery, inst: Instance, chosen: frozenset[str], heavy: Heavy, m: int, f: dict[str, Fraction], o: Options) -> DataFrame:
+    """An odd cycle has a heavy variable. First the facts next to one such variable of each cycle are reduced to what its
+    heavy values leave; this opens the cycle into a path with weights 1 and 0, by which then partners are chosen."""
+    reduced = dict(inst)
+    for x in opened_variables(q, f, chosen):
+        for a in q.on(x):
+            (y,) = a.set - {x}
+            near = inst[a.name].select(y).distinct()
+            for b in q.on(y):
+                if x not in b.vars:
+                    reduced[b.name] = skew_semijoin(reduced[b.name], near, [y], heavy.values[y] if heavy.counts.get(y) else None, p=o.p, meter=o.meter, round=1, label=f"{b.name} by {a.name}")
+    return run_groups(q, reduced, chosen, heavy, m, f, o, round=5)
 
 
 def choose_case(q: JoinQuery, f: dict[str, Fraction], chosen: frozenset[str], forced: str | None = None) -> str:
-    """The plan for a combination of a tight query: the fewest rounds that its shape allows."""
+    """The plan for a combination: the fewest rounds that its shape allows."""
     light = set(q.vars) - chosen
+    if free := covers.slack_vars(q, f):
+        return "slack heavy" if chosen & free else "slack light"
     inner = [a for a in q.atoms if a.set <= light]
     if not chosen:
         return "light"
     if not light or not inner:
         return "stars"
-    cycle_heavy = any(v in chosen for c in covers.odd_cycles(q, f) for n in c for v in q.atom(n).vars)
+    cycle_heavy = bool(opened_variables(q, f, chosen))
     if forced == "opened" and cycle_heavy:
         return "opened"
     lone = isolated_vars(residual(q, chosen)) & light
@@ -299,110 +356,57 @@ def choose_case(q: JoinQuery, f: dict[str, Fraction], chosen: frozenset[str], fo
     return "opened" if cycle_heavy else "partnered"
 
 
-def solve_tight(q: JoinQuery, inst: Instance, o: Options) -> DataFrame:
-    """All combinations of a simple query whose packing leaves no variable without weight."""
-    if len(q.atoms) == 1:
-        return run_trivial(q, inst)
-    f, k = covers.half_integral_packing(q, o.prefer), len(q.vars)
-    m = max(sizes(q, inst).values())
-    first = o.threshold if o.threshold is not None else m / o.p ** (1 / k)
-    second = o.threshold if o.threshold is not None else m / o.p ** (2 / k)
-    heavy = find_heavy(q, inst, first)
-    cases = {chosen: choose_case(q, f, chosen, o.forced) for chosen in heavy.configurations(q)}
-    more = heavier(q, inst, heavy.values, second) if second < first and "stars" in cases.values() else {}
-    parts = []
-    for chosen, case in cases.items():
-        own = heavy.instance(q, chosen)
-        if case == "light":
-            parts.append(run_light(q, own, o))
-        elif case == "stars":
-            parts.append(run_stars(q, own, chosen, more, o))
-        elif case == "grouped":
-            parts.append(run_grouped(q, own, chosen, heavy.values, o))
-        elif case == "partnered":
-            parts.append(run_partnered(q, own, chosen, heavy.values, max(1, m), o))
-        else:
-            parts.append(run_opened(q, own, chosen, heavy.values, max(1, m), f, o))
-    return _united(q, inst, parts)
+def run_case(case: str, q: JoinQuery, inst: Instance, chosen: frozenset[str], heavy: Heavy, more: dict[str, DataFrame], m: int, f: dict[str, Fraction], o: Options) -> DataFrame:
+    """The results whose heavy values stand exactly at the chosen variables; inst has the facts of that combination."""
+    if not chosen:
+        return run_light(q, inst, o, covers.variable_weights(q, f))
+    if case == "stars":
+        return run_stars(q, inst, chosen, heavy, more, o)
+    if case == "opened":
+        return run_opened(q, inst, chosen, heavy, m, f, o)
+    return run_groups(q, inst, chosen, heavy, m, f, o, {"slack light": 5, "slack heavy": 7}.get(case, 3))
 
 
-def slack_budget(q: JoinQuery, f: dict[str, Fraction], p: int) -> tuple[int, int]:
-    """Servers for the part on slack variables and for the rest: their product is p, up to rounding."""
-    free, rho = covers.slack_vars(q, f), covers.rho_star(q)
-    first = max(1, round(p ** float(len(free) / rho)))
-    return first, max(1, p // first)
-
-
-def run_slack_light(q: JoinQuery, inst: Instance, f: dict[str, Fraction], o: Options) -> DataFrame:
-    """Slack variables have light values only: their atoms go by those values on one side of a grid, the rest is solved on
-    the other; both meet in a join on what they share."""
-    near, rest = covers.slack_split(q, f)
-    p1, p2 = slack_budget(q, f, o.p)
-    free = covers.slack_vars(q, f)
-    shares = {x: 1 for x in near.vars} | covers.round_shares(near, {x: p1 ** (1 / len(free)) if x in free else 1.0 for x in near.vars}, p1)
-    for a in near.atoms:
-        o.at(5, a.name, route(inst[a.name], a.vars, shares | {"_rest": p2}, seed=o.seed))
-    out = solve_tight(rest, inst, replace(o, p=p2)) if rest.atoms else None
-    seen = set(rest.vars) if rest.atoms else set()
-    for a in sorted(near.atoms, key=lambda a: -len(a.set & seen)):
-        if out is None:
-            out = inst[a.name]
-        else:
-            out = out.join(inst[a.name], [v for v in a.vars if v in seen])
-        seen |= a.set
-    return out.select(*q.head)
+def thresholds(q: JoinQuery, f: dict[str, Fraction], m: int, p: int, least: float | None = None) -> dict[str, float]:
+    """How many facts of one relation a value must be in to be heavy: m over p to the power of the variable's weight over
+    the cover number, so over the number of variables where the packing is tight."""
+    weight = covers.variable_weights(q, f)
+    rho = sum(weight.values(), Fraction(0))
+    return {x: least if least is not None else m / p ** float(w / rho) for x, w in weight.items()}
 
 
-def run_slack_heavy(q: JoinQuery, inst: Instance, chosen: frozenset[str], values: dict[str, DataFrame], f: dict[str, Fraction], o: Options) -> DataFrame:
-    """Some slack variables have heavy values: one group for each tuple of those; their neighbours are filtered by the group
-    number, which then is one more column of every other relation."""
-    lone = [(values[x].select(F.col("value").alias(x)), (x,)) for x in sorted(chosen)]
-    tuples = _natural(lone).withColumn("gid", F.row_number().over(Window.orderBy(*sorted(chosen))) - 1)
-    keys = F.broadcast(tuples)
-    rest = restrict(q, [a.name for a in q.atoms if not a.set & chosen])
-    bound: dict[str, DataFrame] = {}
-    for a in q.atoms:
-        if a.set & chosen:
-            (x,), (y,) = a.set & chosen, a.set - chosen
-            near = inst[a.name].join(keys.select("gid", x), x).select("gid", y).distinct()
-            bound[y] = bound[y].join(near, ["gid", y]) if y in bound else near
-    if rest.atoms:
-        some = sorted(bound)
-        cut = {a.name: reduce(lambda df, y: df.join(bound[y].select(y).distinct(), y, "left_semi"), [y for y in some if y in a.vars], inst[a.name]) for a in rest.atoms}
-        pieces = [solve_connected(c, cut, o) for c in components(rest)]
-        out = pieces[0]
-        for piece in pieces[1:]:
-            out = out.crossJoin(piece)
-    else:
-        out = None
-    seen = set(rest.vars) if rest.atoms else set()
-    linked = False
-    for y, df in bound.items():
-        on = ([y] if y in seen else []) + (["gid"] if linked else [])
-        out = df if out is None else out.join(df, on) if on else out.crossJoin(df)
-        seen.add(y)
-        linked = True
-    o.at(7, "groups", out.select(F.pmod(F.xxhash64("gid", *sorted(bound)), F.lit(o.p)).cast("int").alias(SERVER)))
-    return out.join(keys, "gid").select(*q.head)
-
-
-def solve_slack(q: JoinQuery, inst: Instance, o: Options) -> DataFrame:
-    """A simple query whose packing leaves variables without weight: only their heavy values make combinations."""
-    f = covers.half_integral_packing(q, o.prefer)
-    m = max(sizes(q, inst).values())
-    free = tuple(v for v in q.vars if v in covers.slack_vars(q, f))
-    heavy = find_heavy(q, inst, o.threshold if o.threshold is not None else m / o.p ** float(1 / covers.rho_star(q)), free)
-    parts = []
-    for chosen in heavy.configurations(q, free):
-        own = {}
+def solve_simple(q: JoinQuery, inst: Instance, o: Options) -> DataFrame:
+    """All combinations of a simple query."""
+    if len(q.atoms) == 1:
+        return run_trivial(q, inst)
+    inst = {a.name: held(inst[a.name]) for a in q.atoms}
+    f, known = covers.half_integral_packing(q, o.prefer), sizes(q, inst)
+    m = max(1, *known.values())
+    first = thresholds(q, f, m, o.p, o.threshold)
+    heavy = find_heavy(q, inst, first, known=known)
+    if o.meter is not None:
         for a in q.atoms:
-            df = heavy.flagged[a.name]
             for v in a.vars:
-                if v in free:
-                    df = df.where(F.col(f"_heavy_{v}") if v in chosen else ~F.col(f"_heavy_{v}"))
-            own[a.name] = df.select(*a.vars)
-        parts.append(run_slack_heavy(q, own, chosen, heavy.values, f, o) if chosen else run_slack_light(q, own, f, o))
-    return _united(q, inst, parts)
+                o.at(0, f"degrees of {v} in {a.name}", column_degrees(inst[a.name], v).withColumn(SERVER, coordinate("value", o.p, o.seed)))
+        for x, n in heavy.counts.items():
+            if n:
+                o.at(0, f"heavy values of {x}", everywhere(heavy.values[x], o.p))
+    cases = {chosen: choose_case(q, f, chosen, o.forced) for chosen in heavy.configurations(q)}
+    second = m / o.p ** (2 / len(q.vars))
+    more = heavier(q, inst, heavy.values, second) if o.threshold is None and "stars" in cases.values() else {}
+    return _united(q, inst, [run_case(case, q, heavy.instance(q, chosen), chosen, heavy, more, m, f, o) for chosen, case in cases.items()])
+
+
+def solve_configuration(q: JoinQuery, inst: Instance, chosen: frozenset[str], case: str, o: Options) -> DataFrame:
+    """One combination alone, which must take the named case and have facts in every relation."""
+    f, known = covers.half_integral_packing(q, o.prefer), sizes(q, inst)
+    m = max(1, *known.values())
+    heavy = find_heavy(q, inst, thresholds(q, f, m, o.p, o.threshold), known=known)
+    if (got := choose_case(q, f, chosen, o.forced)) != case:
+        raise ValueError(f"this combination is a case of {got}, not of {case}")
+    if chosen not in heavy.configurations(q):
+        raise ValueError("a relation has no facts in this combination")
+    return run_case(case, q, heavy.instance(q, chosen), chosen, heavy, {}, m, f, o)
 
 
 def solve_connected(q: JoinQuery, inst: Instance, o: Options) -> DataFrame:
@@ -410,14 +414,13 @@ def solve_connected(q: JoinQuery, inst: Instance, o: Options) -> DataFrame:
     if len(q.vars) == 1:
         return run_trivial(q, inst)
     m = max(sizes(q, inst).values()) if len(q.atoms) > len(absorb(q)[0].atoms) else None
-    kept, own = reduce_all(q, inst, o.p, m)
+    kept, own = reduce_all(q, inst, o.p, m, o.meter)
     kept = JoinQuery(q.name, kept.atoms, q.head)
     if len(kept.atoms) == 1:
         return run_trivial(kept, own)
     if not is_simple(kept):
         raise ValueError("atoms of more than two variables: use hypercube_join, or guarded_join where one has all variables")
-    f = covers.half_integral_packing(kept, o.prefer)
-    return solve_tight(kept, own, o) if covers.is_tight(kept, f) else solve_slack(kept, own, o)
+    return solve_simple(kept, own, o)
 
 
 def component_product(parts: list[tuple[JoinQuery, DataFrame]], p: int, seed: int = 0, meter: Meter | None = None) -> DataFrame:
@@ -446,27 +449,29 @@ def worst_case_join(q: JoinQuery, inst: Instance, p: int, **options) -> DataFram
 
 
 ROUNDS = {"trivial": 1, "light": 1, "stars": 2, "grouped": 3, "partnered": 3, "opened": 5, "slack light": 5, "slack heavy": 7}
+#: Rounds that come before: contained atoms as filters, and the degrees, where heavy values aren't known to begin with.
+FILTER_ROUNDS, STATISTICS_ROUNDS = 2, 1
 
 
 def explain(q: JoinQuery, p: int, sizes: dict[str, int] | None = None, prefer: str = "zeros") -> list[dict]:
-    """What would run: for every component and combination its case, rounds, exponent and predicted load."""
+    """What would run: for every component and combination its case, rounds (7 at most, 9 with filters; with the round of
+    statistics 10), exponent and predicted load."""
     m = max((sizes or {}).values(), default=1)
     rows = []
     for c in components(q):
         kept, hosts = absorb(c)
         rho, k = covers.rho_star(kept), len(kept.vars)
         base = {"component": ",".join(a.name for a in c.atoms), "filters": ",".join(sorted(hosts)), "exponent": float(1 / rho), "predicted": m / p ** float(1 / rho)}
+        before = FILTER_ROUNDS if hosts else 0
         if k == 1 or len(kept.atoms) == 1:
-            rows.append(base | {"heavy": "", "case": "trivial", "rounds": ROUNDS["trivial"]})
+            rows.append(base | {"heavy": "", "case": "trivial", "rounds": ROUNDS["trivial"], "all_rounds": ROUNDS["trivial"] + before})
             continue
         if not is_simple(kept):
-            rows.append(base | {"heavy": "", "case": "refused", "rounds": 0})
+            rows.append(base | {"heavy": "", "case": "refused", "rounds": 0, "all_rounds": 0})
             continue
         f = covers.half_integral_packing(kept, prefer)
-        tight = covers.is_tight(kept, f)
-        free = kept.vars if tight else tuple(v for v in kept.vars if v in covers.slack_vars(kept, f))
-        for n in range(len(free) + 1):
-            for chosen in combinations(free, n):
-                case = choose_case(kept, f, frozenset(chosen)) if tight else "slack heavy" if chosen else "slack light"
-                rows.append(base | {"heavy": ",".join(chosen), "case": case, "rounds": ROUNDS[case] + (2 if hosts else 0)})
+        for n in range(k + 1):
+            for chosen in combinations(kept.vars, n):
+                case = choose_case(kept, f, frozenset(chosen))
+                rows.append(base | {"heavy": ",".join(chosen), "case": case, "rounds": ROUNDS[case] + before, "all_rounds": ROUNDS[case] + before + STATISTICS_ROUNDS})
     return rows

@@ -45,6 +45,11 @@ def route(df: DataFrame, vars: Iterable[str], dims: dict[str, Column | int], bas
     return out
 
 
+def everywhere(df: DataFrame, p: int) -> DataFrame:
+    """A copy of each row for every server: what a broadcast sends, for the meter."""
+    return df.withColumn(SERVER, F.explode(F.sequence(F.lit(0), F.lit(p - 1))))
+
+
 def place(df: DataFrame, p: int) -> DataFrame:
     """One exchange, after which joins and aggregates by server need none."""
     return df.repartitionById(max(1, p), F.col(SERVER))

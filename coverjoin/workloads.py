@@ -26,6 +26,9 @@ SHAPES: dict[str, tuple[str, int]] = {
     "dense_triangle": ("dense_1(x, y), dense_2(y, z), dense_3(x, z)", 27),
     "matching_triangle": ("matching_1(x, y), matching_2(y, z), matching_3(z, x)", 27),
     "hub_triangle": ("hub1(x, y), hub2(y, z), hub3(z, x)", 27),
+    "hub_path_triangle": ("hub1(a, b), hub2(b, c), hub3(c, d), hub4(d, e), hub5(e, c)", 32),
+    "hub_two_triangles": ("hub1(a, b), hub2(b, c), hub3(c, a), hub4(c, d), hub5(d, e), hub6(e, f), hub7(f, d)", 32),
+    "hub_path_triangle_leaf": ("hub1(a, b), hub2(b, c), hub3(c, d), hub4(d, e), hub5(e, c), hub6(f, b)", 32),
     "event_triangle": ("event_user(e, u), event_type(e, t), user_type(u, t)", 216),
     "four_clique": ("hub1(w, x), hub2(w, y), hub3(w, z), hub4(x, y), hub5(x, z), hub6(y, z)", 16),
     "triangle_two_leaves": ("cust_nation(c, n), supp_nation(s, n), cust_supp(c, s), cust_prio(c, pr), order_cust(o, c)", 32),

@@ -6,7 +6,7 @@ import pytest
 import __spark_entry__ as entry
 
 SF = "/root/testdata/sf0.001"
-SOME = ["wcj_triangle", "wcj_star3", "hc_opt_ternary_pair", "multiway_triangle", "config_union", "self_join_triangle", "semijoin_skew", "heavy_values_sketch", "light_heavy_split", "norm_repeated_var", "join_asof", "join_range", "stream_delta_join", "fn_array"]
+SOME = ["wcj_triangle", "wcj_star3", "case_partnered", "case_packing_cycles", "case_slack_leaf_heavy", "group_alloc_weighted", "heavy_counts", "skew_free_report", "hc_opt_ternary_pair", "multiway_triangle", "config_union", "self_join_triangle", "semijoin_skew", "heavy_values_sketch", "light_heavy_split", "norm_repeated_var", "join_asof", "join_range", "stream_delta_join", "fn_array"]
 
 
 @pytest.fixture(scope="module")

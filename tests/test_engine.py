@@ -75,6 +75,10 @@ def test_cases_and_explain(spark):
     assert {"light", "stars", "grouped"} <= seen and seen & {"partnered", "opened"}
     rows = explain(q, 64, {"a": 1000})
     assert len(rows) == 32 and all(r["rounds"] <= 5 for r in rows)
+    rows = [r for shape in SHAPES.values() for r in explain(JoinQuery.of("s", shape), 64)]
+    assert max(r["rounds"] for r in rows) == 9 and max(r["all_rounds"] for r in rows) == 10
+    assert max(r["rounds"] for r in rows if not r["filters"]) == 7
+    assert {r["case"] for r in rows} >= {"slack light", "slack heavy", "grouped", "stars", "opened"}
     with pytest.raises(ValueError):
         engine.worst_case_join(JoinQuery.of("h", "a(x,y,z), b(z,w)"), {}, 8)
 
@@ -89,3 +93,130 @@ def test_meter_and_no_extra_exchange(spark):
     assert row["sent"] == 2 * sum(sizes) and row["load"] >= sum(sizes) / 4 / 2
     plan = df._jdf.queryExecution().executedPlan().toString()
     assert plan.count("Exchange") == 3
+
+
+def only(spark, q, inst, threshold, chosen):
+    """Brute force: the results whose heavy values stand exactly at the chosen variables."""
+    facts = {a.name: {tuple(r) for r in inst[a.name].collect()} for a in q.atoms}
+    degree = {x: {} for x in q.vars}
+    for a in q.atoms:
+        for i, x in enumerate(a.vars):
+            own = {}
+            for t in facts[a.name]:
+                own[t[i]] = own.get(t[i], 0) + 1
+            for v, n in own.items():
+                degree[x][v] = max(n, degree[x].get(v, 0))
+    return {r for r in brute(q, facts) if all((degree[x][v] > threshold) == (x in chosen) for x, v in zip(q.head, r))}
+
+
+EIGHT = "r1(x1,x2), r2(x2,x3), r3(x3,x4), r4(x4,x5), r5(x5,x6), r6(x6,x7), r7(x7,x8), r8(x8,x1)"
+HUBS = {
+    ("grouped", "a(u,v), b(v,w), c(w,x), d(x,y), e(y,z), f(z,u), g(u,w), h(x,z)", "zeros"): ["ux"],
+    ("partnered", EIGHT, "zeros"): [("x1", "x2", "x3", "x6", "x7")],
+    ("opened", "a(u,v), b(v,w), c(w,x), d(x,y), e(y,w)", "zeros"): ["vx", "vy", "vw"],
+    ("partnered", "a(u,v), b(v,w), c(w,x), d(x,y), e(y,w)", "zeros"): ["v"],
+    ("grouped", "a(u,v), b(v,w), c(w,x), d(x,y), e(y,w)", "zeros"): ["x"],
+    ("slack heavy", "a(c,x), b(c,y), d(c,z)", "zeros"): ["z", "yz", "cz", "xyz"],
+    ("slack light", "a(c,x), b(c,y), d(c,z)", "zeros"): ["", "c", "x", "cx"],
+    ("partnered", "a(x,y), b(y,z), c(z,x), d(z,u), e(u,v), f(v,w), g(w,u)", "zeros"): ["yz"],
+    ("opened", "a(x,y), b(y,z), c(z,x), d(z,u), e(u,v), f(v,w), g(w,u)", "cycles"): ["yz"],
+}
+
+
+@pytest.mark.parametrize(("case", "shape", "prefer", "chosen"), [(*k, frozenset(c)) for k, cs in HUBS.items() for c in cs])
+def test_each_case_by_itself(spark, case, shape, prefer, chosen):
+    """Hub values are heavy: the results of one combination, by the case that it names, are those of brute force."""
+    q = JoinQuery.of("h", shape)
+    threshold = 3
+    inst = {}
+    for a in q.atoms:  # value 0 is heavy, 1 to 4 are light
+        pairs = [(0, 0), *((0, v) for v in range(1, 5)), *((v, 0) for v in range(1, 5)), (1, 2), (2, 1), (3, 3), (1, 1), (4, 2), (2, 4)]
+        inst[a.name] = spark.createDataFrame(pairs, ", ".join(f"`{v}` long" for v in a.vars)).coalesce(1)
+    meter = Meter()
+    f = covers.half_integral_packing(q, prefer)
+    if case.startswith("slack") and (chosen & covers.slack_vars(q, f) != set()) != (case == "slack heavy"):
+        pytest.skip("another variable is slack")
+    got = [tuple(r) for r in engine.solve_configuration(q, inst, chosen, case, engine.Options(16, threshold=threshold, prefer=prefer, meter=meter)).collect()]
+    want = only(spark, q, inst, threshold, chosen)
+    assert want and len(got) == len(set(got)) and set(got) == want
+    assert meter.by_round().count()
+
+
+def test_the_meter_counts_what_the_exchanges_carry(spark):
+    """Tuples that the meter counts for the routed relations are the rows that the plan's own exchanges wrote."""
+    q = JoinQuery.of("s", SHAPES["star"])
+    _, inst = make(spark, q, 3, n=60, domain=30)
+    meter = Meter()
+    o = engine.Options(27, meter=meter)
+    f = covers.half_integral_packing(q)
+    chosen, known = frozenset(), {a.name: inst[a.name].count() for a in q.atoms}
+    heavy = engine.find_heavy(q, inst, 1e9, known=known)
+    df = engine.run_case("slack light", q, heavy.instance(q, chosen), chosen, heavy, {}, 60, f, o)
+    plan = df._jdf.queryExecution().executedPlan()
+    df._jdf.queryExecution().toRdd().count()
+    sent = {r["relation"]: r["n"] for r in meter.table().groupBy("relation").agg({"tuples": "sum"}).withColumnRenamed("sum(tuples)", "n").collect()}
+    final = plan.executedPlan() if hasattr(plan, "executedPlan") else plan
+    rows, todo = [], [final]
+    while todo:
+        node = todo.pop()
+        name = node.nodeName()
+        if name == "Exchange":
+            rows.append(node.metrics().get("shuffleRecordsWritten").get().value())
+        if name.endswith("QueryStage"):
+            todo.append(node.plan())
+        for i in range(node.children().size()):
+            todo.append(node.children().apply(i))
+    assert sorted(rows) == sorted(sent.values()) and len(rows) == 3
+
+
+def test_reduction_at_servers(spark):
+    from coverjoin.plans.semijoin import skew_semijoin, two_way_semijoin
+
+    rng = random.Random(2)
+    s = {(rng.choice([0, 0, 0, *range(9)]), rng.randrange(30)) for _ in range(80)}
+    guard = spark.createDataFrame(sorted(s), "x long, y long")
+    filt = spark.createDataFrame([(0,), (2,), (5,)], "x long")
+    heavy = guard.groupBy("x").count().where("count > 12").selectExpr("x as value")
+    want = sorted(t for t in s if t[0] in (0, 2, 5))
+    meter = Meter()
+    assert sorted(map(tuple, skew_semijoin(guard, filt, ["x"], heavy, 4, meter).collect())) == want
+    labels = {r["relation"] for r in meter.table().collect()}
+    assert labels == {"guard", "guard, filter", "guard, heavy filter"}
+    right = spark.createDataFrame([(y,) for y in range(0, 30, 3)], "y long")
+    meter = Meter()
+    got = sorted(map(tuple, two_way_semijoin(filt, guard, right, "x", "y", 8, meter=meter).collect()))
+    assert got == [t for t in want if t[1] % 3 == 0] and meter.rounds() == 2
+
+
+def test_six_facts(spark):
+    """Two relations on one variable: which facts each combination has, and what fixing a value keeps."""
+    q = JoinQuery.of("j", "r(x, y), s(y, z)")
+    inst = {"r": spark.createDataFrame([("a", "d"), ("b", "d"), ("c", "e")], "x string, y string"), "s": spark.createDataFrame([("d", "a"), ("e", "b"), ("c", "d")], "y string, z string")}
+    heavy = engine.find_heavy(q, inst, 3 / 4**0.5)
+    assert {x: sorted(r.value for r in df.collect()) for x, df in heavy.values.items()} == {"x": [], "y": ["d"], "z": []}
+    sets = {c: {n: sorted(map(tuple, df.collect())) for n, df in heavy.instance(q, c).items()} for c in (frozenset(), frozenset("y"))}
+    assert sets[frozenset("y")] == {"r": [("a", "d"), ("b", "d")], "s": [("d", "a")]}
+    assert sets[frozenset()] == {"r": [("c", "e")], "s": [("c", "d"), ("e", "b")]}
+    assert heavy.configurations(q) == [frozenset(), frozenset("y")]
+    assert [tuple(r) for r in inst["r"].where("x = 'c'").collect()] == [("c", "e")] and inst["s"].count() == 3
+
+
+def test_groups_are_disjoint_and_within_budget(spark):
+    q = JoinQuery.of("t", SHAPES["triangle"])
+    _, inst = make(spark, q, 5, n=30, domain=6)
+    heavy = engine.find_heavy(q, inst, 4)
+    chosen = next(c for c in heavy.configurations(q) if len(c) == 1)
+    tuples = engine.heavy_tuples(q, heavy.instance(q, chosen), chosen, heavy, True)
+    rows = engine.allocate(tuples, {"y": 3, "w": tuples.gid % 2 + 1}).orderBy("gid").collect()
+    assert [r["gid"] for r in rows] == list(range(len(rows))) and rows[0]["base"] == 0
+    assert all(a["base"] + a["size"] == b["base"] for a, b in zip(rows, rows[1:]))
+    assert [r["size"] for r in rows] == [3 * (g % 2 + 1) for g in range(len(rows))]
+
+
+def test_thresholds_that_are_too_low_are_refused(spark, monkeypatch):
+    q = JoinQuery.of("t", SHAPES["triangle"])
+    _, inst = make(spark, q, 5, n=30, domain=6)
+    monkeypatch.setattr(engine, "MOST_ROWS", 2)
+    with pytest.raises(ValueError):
+        worst_case_join(q, inst, 8, threshold=0)
+    engine.release()
