@@ -25,7 +25,7 @@ from tokenizers import Tokenizer
 from .common import id_text, sliced, small_batches
 
 #: Chunks that a worker remembers beyond those of its batch; bytes of texts in a batch, but for a longer text.
-REMEMBERED = 250_000
+REMEMBERED = 200_000
 BATCH_BYTES = 4 << 20
 #: Bytes of the longest words that are merged in step.
 IN_STEP = 62
@@ -290,6 +290,10 @@ class Bpe:
             else:
                 self.ids_of[c], self.tokens_of[c] = " ".join([ids[w] for w in ws]), " ".join([tokens[w] for w in ws])
 
+    def forget(self) -> None:
+        self.ids_of, self.tokens_of = {}, {}
+        pa.default_memory_pool().release_unused()
+
     def _newer(self, text: str) -> tuple[str, str]:
         """A text with letters that this Python doesn't know: what counts as a letter there, the tokenizer's library says."""
         words = self.library.pre_tokenizer.pre_tokenize_str(self.library.normalizer.normalize_str(text))
@@ -359,5 +363,6 @@ def encode_documents(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", t
                     out["decoded"].append(decoded)
             types = {"n_tokens": pa.int64(), "n_bytes": pa.int64(), "ids": pa.list_(pa.int32())}
             yield pa.RecordBatch.from_arrays([batch.column("doc_id")] + [pa.array(v, types.get(k, pa.string())) for k, v in out.items()], names=["doc_id", *out])
+        model.forget()  # the worker lives on, beside other tasks
 
     return id_text(docs, id_col, text_col).mapInArrow(run, SCHEMA + (", ids array<int>, decoded string" if ids else ""))

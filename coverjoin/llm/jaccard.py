@@ -163,6 +163,7 @@ def _sets(docs: DataFrame, percent: int) -> DataFrame:
                 first = np.argsort(c, kind="stable")[: len(h) - required(len(h), percent) + 1]
                 sets.append(h.tobytes())
                 prefixes.append(h[first[c[first] > 0]].view(np.int64))
+            _HASHES.clear()
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([len(s) // 8 for s in sets], pa.int64()), pa.array(sets, pa.binary()), pa.array(prefixes, pa.list_(pa.int64()))], names=["doc_id", "n", "shingles", "prefix"])
 
     return docs.select("doc_id", "text", "classes").mapInArrow(run, "doc_id long, n long, shingles binary, prefix array<long>")

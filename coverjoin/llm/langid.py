@@ -259,6 +259,7 @@ def _predictions(batches: Iterator[pa.RecordBatch], shipped, text_col: str) -> I
     for group in sliced(batches, CHUNK_BYTES, text_col):
         for batch in pa.Table.from_batches(group).combine_chunks().to_batches():
             yield batch, parser.predict_all(batch.column(text_col).to_pylist())
+    pa.default_memory_pool().release_unused()  # the worker lives on, beside other tasks
 
 
 def predict_documents(docs: DataFrame, samples: dict[str, list[str]], id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

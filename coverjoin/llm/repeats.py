@@ -79,6 +79,7 @@ def occurring(docs: DataFrame, hasher: Hasher, keep: Callable[[int, np.ndarray],
                     rows.append((chunk, b, zlib.compress(counts.tobytes(), 1), flat[own].astype(np.uint32).tobytes()))
             for at in range(0, len(rows), 64):
                 yield _packed(rows[at : at + 64])
+        pa.default_memory_pool().release_unused()  # the worker lives on, beside other tasks
 
     def count(table: pa.Table) -> pa.Table:
         if table.column("bucket")[0].as_py() < 0:
