@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from coverjoin.llm import bpe, decontam, jaccard, langid, linededup
-from coverjoin.llm.common import stage, table
+from coverjoin.llm.common import drop_stage, dropping, stage, table
 from coverjoin.llm.queries import vocabulary
 
 
@@ -47,5 +47,9 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     for name, function in STAGES[:-1]:
-        docs = stage(function(spark, docs, sf_dir), name)
+        with dropping() as keep:  # what the stage made for itself
+            made = keep(stage(function(spark, docs, sf_dir), name))
+        if name != STAGES[0][0]:
+            drop_stage(docs)
+        docs = made
     return STAGES[-1][1](spark, docs, sf_dir)
