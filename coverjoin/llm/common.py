@@ -3,7 +3,8 @@
 from __future__ import annotations
 
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -22,10 +23,20 @@ def id_text(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
     return df.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
 
 
+def spare(name: str, df: DataFrame) -> str:
+    """A column name that the table doesn't have, whatever its case."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a local one only where the session names none."""
+    """The folder that driver and executors share; a local one only where the session names none and runs on one machine."""
     at = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not at:
+        if (not spark.sparkContext.master.startswith("local") or "cluster" in spark.sparkContext.master):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         at = "file:///tmp/checkpoints"
         spark.sparkContext.setCheckpointDir(at)
     return at
@@ -36,15 +47,51 @@ def stage(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     at = f"{shared_dir(spark)}/coverjoin-{name}-{uuid.uuid4().hex}"
     df.write.parquet(at)
-    return spark.read.schema(df.schema).parquet(at)
+    out = spark.read.schema(df.schema).parquet(at)
+    if _OPEN:
+        _OPEN[-1].append((out, at))
+    return out
+
+
+#: Tables staged inside each open ``dropping`` block.
+_OPEN: list[list[tuple[DataFrame, str]]] = []
+
+
+@contextmanager
+def dropping() -> Iterator[Callable[[DataFrame], DataFrame]]:
+    """A block whose staged tables go at its end, but for those that are handed to what it yields; if it fails, all go."""
+    own: list[tuple[DataFrame, str]] = []
+    spared: list[DataFrame] = []
+
+    def keep(df: DataFrame) -> DataFrame:
+        spared.append(df)
+        return df
+
+    _OPEN.append(own)
+    try:
+        yield keep
+    except BaseException:
+        spared.clear()
+        raise
+    finally:
+        _OPEN.pop()
+        for df, at in own:
+            if any(df is x for x in spared):
+                if _OPEN:
+                    _OPEN[-1].append((df, at))
+            else:
+                _remove(df.sparkSession, at)
+
+
+def _remove(spark: SparkSession, at: str) -> None:
+    path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(at)
+    path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def drop_stage(df: DataFrame) -> None:
     """Remove a staged table that nothing reads any more."""
-    jvm = df.sparkSession.sparkContext._jvm
     for f in df.inputFiles()[:1]:
-        path = jvm.org.apache.hadoop.fs.Path(f).getParent()
-        path.getFileSystem(df.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+        _remove(df.sparkSession, f.rpartition("/")[0])
 
 
 def small_batches(spark: SparkSession, rows: int = 1000) -> None:

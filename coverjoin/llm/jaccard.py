@@ -21,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import id_text, semi, small_batches, stage
+from .common import dropping, id_text, semi, small_batches, spare, stage
 from .components import connected_components
 from .repeats import occurring
 
@@ -189,28 +189,29 @@ def similarity_classes(docs: DataFrame, percent: int = PERCENT, id_col: str = "d
     spark = docs.sparkSession
     small_batches(spark)
     source = id_text(docs, id_col, text_col)
-    known = stage(occurring(source, _hashed, lambda n, c: np.count_nonzero(c) >= required(n, percent)), "shingled")
-    members = known.where("n > 0").groupBy("digest").agg(F.min("doc_id").alias("first"), F.min(F.when(F.col("classes").isNotNull(), F.col("doc_id"))).alias("rep"))
-    members = stage(members, "classes")
-    reps = members.where("rep is not null").select(F.col("rep").alias("doc_id"))
-    chosen = semi(source.where("text is not null and doc_id is not null"), reps, reps.count())
-    classes = known.where("classes is not null").select("doc_id", "classes").join(reps, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    sets = stage(_sets(chosen.dropDuplicates(["doc_id"]).join(classes.hint("merge"), "doc_id"), percent), "sets")
-
-    lists = sets.select("doc_id", F.explode("prefix").alias("h"))
-    hubs = lists.groupBy("h").agg(F.min("doc_id").alias("hub"), F.max("doc_id").alias("top")).where("hub <> top").drop("top")
-    near = lists.join(hubs, "h").where("doc_id <> hub").select(F.col("hub").alias("a"), F.col("doc_id").alias("b")).distinct()
-    groups = stage(connected_components(near), "groups").select(F.col("node").alias("doc_id"), F.col("root").alias("part"))
-
-    grouped = sets.select("doc_id", "n", "shingles").join(groups, "doc_id")
-    parts = groups.join(sets.select("doc_id", "n"), "doc_id").groupBy("part").agg(F.greatest(F.lit(1), F.ceil(F.sum("n") / BLOCK)).cast("int").alias("k"))
-    own = F.pmod(F.xxhash64("doc_id"), F.col("k")).cast("int")
-    dealt = grouped.join(parts, "part").withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("k") - 1)))
-    dealt = dealt.select("part", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), F.when(F.col("own") == F.col("other"), F.lit(None)).otherwise((F.col("own") > F.col("other")).cast("int")).alias("half"), "doc_id", "shingles")
-    links = stage(_links(dealt, percent), "links")
-
-    roots = connected_components(links).select(F.col("node").alias("rep"), "root")
-    members = stage(members.join(roots, "rep", "left").select("digest", "first", F.col("root")), "rooted")
+    with dropping() as keep:
+        known = keep(stage(occurring(source, _hashed, lambda n, c: np.count_nonzero(c) >= required(n, percent)), "shingled"))
+        members = known.where("n > 0").groupBy("digest").agg(F.min("doc_id").alias("first"), F.min(F.when(F.col("classes").isNotNull(), F.col("doc_id"))).alias("rep"))
+        members = stage(members, "classes")
+        reps = members.where("rep is not null").select(F.col("rep").alias("doc_id"))
+        chosen = semi(source.where("text is not null and doc_id is not null"), reps, reps.count())
+        classes = known.where("classes is not null").select("doc_id", "classes").join(reps, "doc_id", "left_semi").dropDuplicates(["doc_id"])
+        sets = stage(_sets(chosen.dropDuplicates(["doc_id"]).join(classes.hint("merge"), "doc_id"), percent), "sets")
+
+        lists = sets.select("doc_id", F.explode("prefix").alias("h"))
+        hubs = lists.groupBy("h").agg(F.min("doc_id").alias("hub"), F.max("doc_id").alias("top")).where("hub <> top").drop("top")
+        near = lists.join(hubs, "h").where("doc_id <> hub").select(F.col("hub").alias("a"), F.col("doc_id").alias("b")).distinct()
+        groups = stage(connected_components(near), "groups").select(F.col("node").alias("doc_id"), F.col("root").alias("part"))
+
+        grouped = sets.select("doc_id", "n", "shingles").join(groups, "doc_id")
+        parts = groups.join(sets.select("doc_id", "n"), "doc_id").groupBy("part").agg(F.greatest(F.lit(1), F.ceil(F.sum("n") / BLOCK)).cast("int").alias("k"))
+        own = F.pmod(F.xxhash64("doc_id"), F.col("k")).cast("int")
+        dealt = grouped.join(parts, "part").withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("k") - 1)))
+        dealt = dealt.select("part", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), F.when(F.col("own") == F.col("other"), F.lit(None)).otherwise((F.col("own") > F.col("other")).cast("int")).alias("half"), "doc_id", "shingles")
+        links = stage(_links(dealt, percent), "links")
+
+        roots = connected_components(links).select(F.col("node").alias("rep"), "root")
+        members = keep(stage(members.join(roots, "rep", "left").select("digest", "first", F.col("root")), "rooted"))
     least = members.where("root is not null").groupBy("root").agg(F.min("first").alias("least"))
     named = members.join(least, "root", "left").select("digest", F.coalesce("least", "first").alias("component_id"))
     # an empty set stands for itself alone
@@ -221,5 +222,6 @@ def similarity_classes(docs: DataFrame, percent: int = PERCENT, id_col: str = "d
 
 def first_of_each(docs: DataFrame, percent: int = PERCENT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The documents that are the first of their component, all columns kept; of rows repeated under one id all stay."""
-    gone = similarity_classes(docs, percent, id_col, text_col).where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(gone, docs[id_col].cast("long") == gone["_gone"], "left_anti")
+    key = spare("gone_id", docs)
+    gone = similarity_classes(docs, percent, id_col, text_col).where("doc_id <> component_id").select(F.col("doc_id").alias(key)).distinct()
+    return docs.join(gone, docs[id_col].cast("long") == gone[key], "left_anti")

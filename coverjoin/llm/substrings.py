@@ -24,7 +24,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import BROADCAST_ROWS, id_text, semi, sliced, small_batches, stage
+from .common import BROADCAST_ROWS, dropping, id_text, semi, sliced, small_batches, stage
 from .repeats import CHUNK_BYTES, bucket_of, occurring
 
 LENGTH, GRAM = 100, 36
@@ -348,27 +348,30 @@ def repeated_spans(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     """Marks (doc_id, start, end) of repeated bytes in texts that are the first of their kind, and the ids of those that aren't."""
     spark = docs.sparkSession
     small_batches(spark)
-    known = stage(occurring(docs, _hashed, lambda n, c: bool(c.any())), "anchored")
-    long = docs.where(F.octet_length("text") >= LENGTH)
-    kinds = known.groupBy("digest").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("last"))
-    several = stage(kinds.where("first <> last").drop("last"), "several")
-    copies = known.where("n > 0").join(several, "digest").where("doc_id <> first").select("doc_id").distinct()
-    copies = stage(copies, "copies")
-    own = known.where("classes is not null").dropDuplicates(["doc_id"]).join(copies, "doc_id", "left_anti").select("doc_id", "classes")
-    own = stage(own, "own")
-    ids = own.select("doc_id")
-    chosen = semi(long, ids, ids.count()).dropDuplicates(["doc_id"]).join(own.hint("merge"), "doc_id")
-    buckets = 8 * int(spark.conf.get("spark.sql.shuffle.partitions"))
-    sent = stage(_send(chosen, buckets), "surroundings")
-    found = sent.where("bucket >= 0").groupBy("bucket").applyInArrow(_mark, MARKS)
-    return stage(found.unionByName(sent.where("bucket < 0").mapInArrow(_known, MARKS)), "marks"), copies
+    with dropping() as keep:
+        known = stage(occurring(docs, _hashed, lambda n, c: bool(c.any())), "anchored")
+        long = docs.where(F.octet_length("text") >= LENGTH)
+        kinds = known.groupBy("digest").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("last"))
+        several = stage(kinds.where("first <> last").drop("last"), "several")
+        copies = known.where("n > 0").join(several, "digest").where("doc_id <> first").select("doc_id").distinct()
+        copies = keep(stage(copies, "copies"))
+        own = known.where("classes is not null").dropDuplicates(["doc_id"]).join(copies, "doc_id", "left_anti").select("doc_id", "classes")
+        own = stage(own, "own")
+        ids = own.select("doc_id")
+        chosen = semi(long, ids, ids.count()).dropDuplicates(["doc_id"]).join(own.hint("merge"), "doc_id")
+        buckets = 8 * int(spark.conf.get("spark.sql.shuffle.partitions"))
+        sent = stage(_send(chosen, buckets), "surroundings")
+        found = sent.where("bucket >= 0").groupBy("bucket").applyInArrow(_mark, MARKS)
+        return keep(stage(found.unionByName(sent.where("bucket < 0").mapInArrow(_known, MARKS)), "marks")), copies
 
 
 def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", kept: bool = False) -> DataFrame:
     """Bytes, bytes and spans removed and the digest of what is left of every document; with kept, what is left itself."""
     source = id_text(docs, id_col, text_col)
-    marks, copies = repeated_spans(source)
-    by_doc = stage(marks.groupBy("doc_id").agg(F.collect_list("start").alias("starts"), F.collect_list("end").alias("ends")), "by-doc")
+    with dropping() as keep:
+        marks, copies = repeated_spans(source)
+        keep(copies)
+        by_doc = keep(stage(marks.groupBy("doc_id").agg(F.collect_list("start").alias("starts"), F.collect_list("end").alias("ends")), "by-doc"))
     n = by_doc.count()
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
