@@ -9,7 +9,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .functions import measures
+from .functions import measures, surface
 from .operators import relational
 from .plans import baselines, engine, semijoin, stats
 from .plans.engine import Options, component_product, explain, find_heavy, worst_case_join
@@ -313,7 +313,38 @@ _add("norm_repeated_var", _repeated, f"SELECT b.c0 AS x, b.c1 AS n FROM ({relati
 _add("keyed_join", lambda spark, sf_dir: baselines.keyed_join(files.table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey"), [(files.table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("o_custkey"), "c_nationkey"), ["o_custkey"])]), "SELECT o_custkey, o_orderkey, c_nationkey FROM orders JOIN customer ON o_custkey = c_custkey")
 _add("hash_join", _on("triangle", lambda q, inst, p: baselines.hash_join(inst["cust_nation"], inst["supp_nation"], ["n"])), join_sql(JoinQuery.of("j", "cust_nation(c, n), supp_nation(s, n)")))
 _add("broadcast_join", _on("triangle", lambda q, inst, p: baselines.broadcast_join(inst["cust_nation"], inst["supp_nation"], ["n"])), join_sql(JoinQuery.of("j", "cust_nation(c, n), supp_nation(s, n)")))
-_add("sql_atoms", lambda spark, sf_dir: worst_case_join(q := JoinQuery.of("text", "cust_nation(c, n), supp_nation(s, n)"), load(spark, sf_dir, q), 8), join_sql(JoinQuery.of("j", "cust_nation(c, n), supp_nation(s, n)")))
+_TEXT = "SELECT * FROM cust_nation AS a(c, n) NATURAL JOIN supp_nation AS b(s, n) NATURAL JOIN cust_supp AS d(c, s)"
+
+
+def _by_sql(spark: SparkSession, sf_dir: str) -> DataFrame:
+    q = JoinQuery.from_sql(_TEXT)
+    return worst_case_join(q, load(spark, sf_dir, q), 64)
+
+
+_add("sql_atoms", _by_sql, "WITH " + ", ".join(f"{n} AS ({relation_sql(n)})" for n in ("cust_nation", "supp_nation", "cust_supp")) + f" {_TEXT}")
+
+
+def _worst(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The triangle on relations of 400 facts that have the most results, and how many the bound allows."""
+    q = JoinQuery.of("w", "r(x, y), s(y, z), t(z, x)")
+    inst = surface.worst_case(spark, q, 400)
+    bound = round(measures.output_bound(q, stats.sizes(q, inst)))
+    return worst_case_join(q, inst, 64).agg(F.count(F.lit(1)).alias("results")).withColumn("bound", F.lit(bound).cast("long"))
+
+
+_add("worst_case_triangle", _worst, "WITH v AS (SELECT unnest(range(20)) AS v) SELECT count(*) AS results, CAST(round(pow(count(DISTINCT (x.v, y.v)), 1.5)) AS BIGINT) AS bound FROM v x, v y, v z")
+
+
+def _cells(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Servers of each fact of a triangle's relation by the table function: the dimension of the third variable is open."""
+    surface.register(spark)
+    facts = load(spark, sf_dir, workload("triangle")[0])["cust_nation"]
+    return spark.sql("SELECT c, n, server FROM {facts}, LATERAL grid_cells(CAST(c % 4 + 4 * (n % 4) AS INT), array(4), array(16))", facts=facts)
+
+
+_add("udtf_grid_cells", _cells, f"SELECT c0 AS c, c1 AS n, CAST(c0 % 4 + 4 * (c1 % 4) + 16 * k AS INT) AS server FROM ({relation_sql('cust_nation')}), (SELECT unnest(range(4)) AS k)")
+_add("heavy_sketch", _on("triangle_heavy", lambda q, inst, p: surface.heavy_sketch(inst["order_flag"], "f", 40)), f"SELECT c1 AS value, count(*) AS degree FROM ({_FLAGS}) GROUP BY c1 HAVING count(*) > 40")
+_add("load_histogram", _on("triangle_heavy", _metered(_whole, surface.load_histogram)))
 for _n in ("doc_token", "page_link"):
     _add(f"edges_{_n}", lambda spark, sf_dir, n=_n: relation(spark, sf_dir, n).dropna().distinct(), relation_sql(_n))
 

@@ -45,6 +45,25 @@ class JoinQuery:
             raise ValueError(f"the head names variables that no atom has: {sorted(missing)}")
         return q
 
+    @staticmethod
+    def from_sql(text: str, name: str = "sql") -> JoinQuery:
+        """From a natural join in SQL: ``SELECT * FROM r AS a(x, y) NATURAL JOIN s AS b(y, z)``. A list of columns in place of
+        the star is the head; a relation's alias is its atom's name, so one relation may stand under several."""
+        whole = re.fullmatch(r"\s*SELECT\s+(DISTINCT\s+)?(.+?)\s+FROM\s+(.+?)\s*;?\s*", text, re.I | re.S)
+        if not whole:
+            raise ValueError("expected SELECT columns FROM relation AS alias(columns) NATURAL JOIN ...")
+        atoms = []
+        for part in re.split(r"\s+NATURAL\s+JOIN\s+", whole[3], flags=re.I):
+            one = re.fullmatch(r"(\w+)\s+(?:AS\s+)?(\w+)\s*\(([^()]*)\)", part.strip(), re.I)
+            if not one or not all(re.fullmatch(r"\w+", v.strip()) for v in one[3].split(",")):
+                raise ValueError(f"not a relation with an alias and its columns: {part.strip()!r}")
+            atoms.append(Atom(one[2], tuple(v.strip() for v in one[3].split(",")), one[1]))
+        head = None if whole[2].strip() == "*" else [v.strip() for v in whole[2].split(",")]
+        q = JoinQuery.of(name, atoms, head)
+        if not q.is_full and not whole[1]:
+            raise ValueError("a head without all variables needs SELECT DISTINCT: relations are sets")
+        return q
+
     @property
     def vars(self) -> tuple[str, ...]:
         return tuple(dict.fromkeys(v for a in self.atoms for v in a.vars))

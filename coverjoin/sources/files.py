@@ -38,6 +38,15 @@ def write_bucketed(df: DataFrame, name: str, variable: str, buckets: int) -> Non
     df.write.mode("overwrite").bucketBy(buckets, variable).sortBy(variable).saveAsTable(name)
 
 
+def _bucketed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Two tables bucketed alike meet without an exchange."""
+    run = uuid.uuid4().hex[:12]
+    write_bucketed(table(spark, sf_dir, "orders").select("o_custkey", "o_orderkey"), f"coverjoin_orders_{run}", "o_custkey", 8)
+    write_bucketed(table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("o_custkey")), f"coverjoin_customers_{run}", "o_custkey", 8)
+    both = spark.table(f"coverjoin_orders_{run}").join(spark.table(f"coverjoin_customers_{run}").hint("merge"), "o_custkey")
+    return both.groupBy("o_custkey").agg(F.count(F.lit(1)).alias("n"))
+
+
 def _by_server(spark: SparkSession, sf_dir: str) -> DataFrame:
     at = f"{shared_dir(spark)}/coverjoin-servers-{uuid.uuid4().hex}"
     write_by_server(table(spark, sf_dir, "customer").select("c_custkey", F.pmod("c_custkey", F.lit(8)).alias("_server")), at)
@@ -46,4 +55,4 @@ def _by_server(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 SURROUND: dict[str, tuple[Callable[[SparkSession, str], DataFrame], str | None]] = {
     f"scan_{kind}_roundtrip": (lambda spark, sf_dir, kind=kind: round_trip(table(spark, sf_dir, "nation"), kind), "SELECT * FROM nation") for kind in ("csv", "json", "orc")
-} | {"sink_partitioned": (_by_server, "SELECT c_custkey FROM customer WHERE c_custkey % 8 = 3")}
+} | {"sink_bucketed": (_bucketed, "SELECT o_custkey, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY o_custkey"), "sink_partitioned": (_by_server, "SELECT c_custkey FROM customer WHERE c_custkey % 8 = 3")}

@@ -64,6 +64,8 @@ RELATIONS: dict[str, str] = {
     "page2_link": "SELECT page_id AS c0, href AS c1 FROM (SELECT page_id, {explode:regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)} AS href FROM {pages}) t",
     "vec_label": "SELECT vec_id AS c0, CAST(label AS BIGINT) AS c1 FROM {embeddings}",
     "vec2_label": "SELECT vec_id AS c0, CAST(label AS BIGINT) AS c1 FROM {embeddings}",
+    "vec_bucket": "SELECT vec_id AS c0, CAST({place:embedding} AS BIGINT) AS c1 FROM {embeddings}",
+    "bucket_label": "SELECT CAST({place:embedding} AS BIGINT) AS c0, CAST(label AS BIGINT) AS c1 FROM {embeddings}",
     "line_triple": "SELECT l_orderkey AS c0, l_partkey AS c1, l_suppkey AS c2 FROM {lineitem}",
     "first_lines": _pairs("lineitem", "l_orderkey", "l_partkey", "l_linenumber <= 2"),
     "ternary_a": "SELECT l_orderkey % 20 AS c0, l_partkey % 20 AS c1, l_suppkey % 20 AS c2 FROM {lineitem} WHERE l_linenumber = 7",
@@ -74,12 +76,14 @@ RELATIONS: dict[str, str] = {
 } | {f"hub{i}": _pairs("lineitem", _node("l_orderkey"), _node("l_partkey"), f"CAST(floor(l_quantity) AS BIGINT) % 8 = {i - 1} AND l_suppkey % 100 = 0") for i in range(1, 9)}
 
 _TABLE = re.compile(r"\{(\w+)\}")
+#: The place of the largest coordinate.
+_PLACE = re.compile(r"\{place:(\w+)\}")
 _EXPLODE = re.compile(r"\{explode:((?:[^{}]|\{[^{}]*\})*)\}")
 
 
 def relation_sql(name: str) -> str:
     """The relation as a set, for the oracle."""
-    text = _EXPLODE.sub(lambda m: f"unnest({m[1]})", RELATIONS[name])
+    text = _PLACE.sub(r"list_position(\1, list_max(\1))", _EXPLODE.sub(lambda m: f"unnest({m[1]})", RELATIONS[name]))
     columns = sorted(set(re.findall(r"AS (c\d)\b", text)))
     inner = _TABLE.sub(lambda m: m[1], text)
     return f"SELECT DISTINCT {', '.join(columns)} FROM ({inner}) _r WHERE {' AND '.join(f'{c} IS NOT NULL' for c in columns)}"
@@ -88,6 +92,7 @@ def relation_sql(name: str) -> str:
 def relation(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """The relation before duplicates and nulls go; only the columns it needs are read."""
     text = _EXPLODE.sub(lambda m: "explode(" + m[1].replace("string_split(lower(text), ' ')", "split(lower(text), ' ', -1)") + ")", RELATIONS[name])
+    text = _PLACE.sub(r"array_position(\1, array_max(\1))", text)
     tables = {t: spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in set(_TABLE.findall(text))}
     return spark.sql(text, **tables)
 

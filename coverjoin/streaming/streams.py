@@ -60,12 +60,18 @@ def heavy_stream(events: DataFrame, key: str, threshold: int) -> DataFrame:
     return events.select(F.col(key).cast("long").alias(key)).groupBy(key).applyInPandasWithState(count, "value long, degree long", "n long", "update", "NoTimeout")
 
 
-def delta_join(q: JoinQuery, old: Instance, new: Instance, p: int) -> DataFrame:
-    """Results that new facts add: one term for each atom, new there, old before it and both after it, so none comes twice."""
+def delta_join(q: JoinQuery, old: Instance, new: Instance, p: int, changed: set[str] | None = None) -> DataFrame:
+    """Results that new facts add: one term for each atom, new there, old before it and both after it, so none comes twice.
+    changed: the atoms that may have new facts; all, if it isn't given."""
     out = None
     for i, a in enumerate(q.atoms):
+        if changed is not None and a.name not in changed:
+            continue
         own = {}
         for j, b in enumerate(q.atoms):
+            if changed is not None and b.name not in changed:
+                own[b.name] = old[b.name]
+                continue
             fresh = new[b.name].join(old[b.name], list(b.vars), "left_anti")
             own[b.name] = fresh if j == i else old[b.name] if j < i else old[b.name].unionByName(fresh)
         term = worst_case_join(q, own, p)
@@ -73,14 +79,31 @@ def delta_join(q: JoinQuery, old: Instance, new: Instance, p: int) -> DataFrame:
     return out
 
 
+def delta_stream(q: JoinQuery, inst: Instance, grows: str, facts: DataFrame, at: str, p: int) -> DataFrame:
+    """A join kept up to date while one relation grows: each micro-batch of its facts (a stream) gives the results that it
+    adds. Facts and results are kept by batch under ``at``, so a batch that is run again takes its own place again."""
+    spark, columns = facts.sparkSession, list(q.atom(grows).vars)
+
+    def step(batch: DataFrame, n: int) -> None:
+        batch.select(*columns).dropna().write.mode("overwrite").parquet(f"{at}/facts/batch={n}")
+        kept = spark.read.parquet(f"{at}/facts")
+        new = kept.where(F.col("batch") == n).select(*columns).distinct()
+        old = kept.where(F.col("batch") < n).select(*columns).distinct()
+        delta_join(q, inst | {grows: old}, inst | {grows: new}, p, {grows}).write.mode("overwrite").parquet(f"{at}/out/batch={n}")
+
+    facts.writeStream.foreachBatch(step).option("checkpointLocation", f"{at}/state").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.parquet(f"{at}/out").select(*q.head)
+
+
 def _delta(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A micro-batch of relations joined with what came before: here the later half of the orders."""
+    """The orders arrive in three files, each a micro-batch."""
     from ..sources.relations import load
 
     q = JoinQuery.of("d", "order_cust(o, c), cust_nation(c, n), nation_region(n, r)")
-    inst = load(spark, sf_dir, q)
-    old = dict(inst, order_cust=inst["order_cust"].where("o % 2 = 0"))
-    return delta_join(q, old, inst, 8)
+    inst, at = load(spark, sf_dir, q), f"{shared_dir(spark)}/coverjoin-delta-{uuid.uuid4().hex}"
+    inst["order_cust"].repartitionByRange(3, "o").write.parquet(f"{at}/arriving")
+    facts = spark.readStream.schema(inst["order_cust"].schema).option("maxFilesPerTrigger", 1).parquet(f"{at}/arriving")
+    return delta_stream(q, inst, "order_cust", facts, at, 8)
 
 
 def _windowed(window: Callable) -> Callable[[SparkSession, str], DataFrame]:
@@ -97,5 +120,5 @@ SURROUND: dict[str, tuple[Callable[[SparkSession, str], DataFrame], str | None]]
     "stream_distinct_edges": (lambda spark, sf_dir: drained(distinct_edges(event_stream(spark, sf_dir), "60 days")), "SELECT DISTINCT user_id, event_type FROM events"),
     "stream_interval_join": (lambda spark, sf_dir: drained(interval_join(event_stream(spark, sf_dir), event_stream(spark, sf_dir), delay="60 days")), "SELECT a.event_id AS e1, b.event_id AS e2 FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 10 MINUTE"),
     "stream_heavy": (lambda spark, sf_dir: drained(heavy_stream(event_stream(spark, sf_dir), "user_id", 70), "update").groupBy("value").agg(F.max("degree").alias("degree")), "SELECT user_id AS value, count(*) AS degree FROM events GROUP BY 1 HAVING count(*) > 70"),
-    "stream_delta_join": (_delta, "SELECT o_orderkey AS o, o_custkey AS c, CAST(c_nationkey AS BIGINT) AS n, CAST(n_regionkey AS BIGINT) AS r FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey WHERE o_orderkey % 2 <> 0"),
+    "stream_delta_join": (_delta, "SELECT o_orderkey AS o, o_custkey AS c, CAST(c_nationkey AS BIGINT) AS n, CAST(n_regionkey AS BIGINT) AS r FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey"),
 }

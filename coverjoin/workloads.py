@@ -39,6 +39,7 @@ SHAPES: dict[str, tuple[str, int]] = {
     "page_chain": ("page_link(a, h), page2_link(b, h)", 16),
     "conversation_triangle": ("conv_role(c, r), conv_token(c, t), role_token(r, t)", 64),
     "contamination": ("benchmark_token(i, t), doc_token(d, t)", 64),
+    "vector_triangle": ("vec_label(v, l), vec_bucket(v, b), bucket_label(b, l)", 64),
     "vector_chain": ("vec_label(v, l), vec2_label(w, l)", 16),
 }
 

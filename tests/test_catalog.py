@@ -6,7 +6,7 @@ import pytest
 import __spark_entry__ as entry
 
 SF = "/root/testdata/sf0.001"
-SOME = ["wcj_triangle", "wcj_star3", "case_partnered", "case_packing_cycles", "case_slack_leaf_heavy", "group_alloc_weighted", "heavy_counts", "skew_free_report", "hc_opt_ternary_pair", "multiway_triangle", "config_union", "self_join_triangle", "semijoin_skew", "heavy_values_sketch", "light_heavy_split", "norm_repeated_var", "join_asof", "join_range", "stream_delta_join", "fn_array"]
+SOME = ["wcj_triangle", "wcj_star3", "case_partnered", "case_packing_cycles", "case_slack_leaf_heavy", "group_alloc_weighted", "heavy_counts", "skew_free_report", "hc_opt_ternary_pair", "multiway_triangle", "config_union", "self_join_triangle", "semijoin_skew", "heavy_values_sketch", "light_heavy_split", "norm_repeated_var", "join_asof", "sql_atoms", "worst_case_triangle", "udtf_grid_cells", "heavy_sketch", "extmem_triangle", "sink_bucketed", "wcj_vector_triangle", "join_range", "stream_delta_join", "fn_array"]
 
 
 @pytest.fixture(scope="module")
@@ -74,3 +74,39 @@ def test_replication_is_copies_of_each_tuple(spark):
     q, _ = catalog.workload("triangle")
     r = entry.queries()["replication"](spark, SF).first()
     assert r.copies == r.sent / sum(catalog.stats.sizes(q, catalog.load(spark, SF, q)).values()) and 1 <= r.copies <= 64
+
+
+def test_sql_text():
+    from coverjoin.query import JoinQuery
+
+    q = JoinQuery.from_sql("select distinct x, z from r as a(x, y) natural join r b(y, z);")
+    assert q.head == ("x", "z") and [(a.name, a.vars, a.table) for a in q.atoms] == [("a", ("x", "y"), "r"), ("b", ("y", "z"), "r")]
+    for bad in ("SELECT x FROM r AS a(x, y)", "SELECT * FROM r", "SELECT * FROM r a(x, y) JOIN s b(y, z)", "SELECT * FROM r a(x, y + 1)", "DELETE FROM r a(x)"):
+        with pytest.raises(ValueError):
+            JoinQuery.from_sql(bad)
+
+
+def test_bucketed_tables_meet_without_an_exchange(spark):
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        plan = entry.queries()["sink_bucketed"](spark, SF)._jdf.queryExecution().executedPlan().toString()
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+    assert "Exchange" not in plan and "SortMergeJoin" in plan
+
+
+def test_external_memory_is_checked(spark):
+    from coverjoin import catalog
+    from coverjoin.functions import measures
+
+    q, _ = catalog.workload("triangle")
+    inst = catalog.load(spark, SF, q)
+    m = sum(catalog.stats.sizes(q, inst).values())
+    fits, not_fits = (measures.simulate_external(q, inst, w, 10)[1].first() for w in (m, m // 5))
+    assert fits.fits and fits.most <= m and not_fits.servers > fits.servers and not_fits.fits == (not_fits.most <= m // 5)
+    assert fits.blocks >= 2 * -(-fits.most // 10)
+
+
+def test_load_against_bounds(spark):
+    rows = {r.query: r for r in entry.queries()["load_vs_bound"](spark, SF).collect()}
+    assert all(r.load >= r.join_load >= 1 and r.rounds >= 2 and r.lower_bound <= r.predicted for r in rows.values())
