@@ -27,7 +27,11 @@ ORACLES: dict[str, str] = {}
 
 
 def _add(name: str, run: Query, sql: str | None = None) -> None:
-    QUERIES[name] = run
+    def go(spark: SparkSession, sf_dir: str) -> DataFrame:
+        engine.release()  # what the plans of the queries before kept
+        return run(spark, sf_dir)
+
+    QUERIES[name] = go
     if sql:
         ORACLES[name] = sql
 

@@ -5,12 +5,12 @@ from __future__ import annotations
 from functools import reduce
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..query import JoinQuery
 from ..structure import components, residual
-from .grid import SERVER, connected_order, multiway_join
+from .grid import SERVER, connected_order, multiway_join, place
 from .hypercube import Instance
 from .semijoin import skew_semijoin
 from .stats import heavy_values, split_by_heavy
@@ -57,9 +57,29 @@ def broadcast_join(a: DataFrame, b: DataFrame, on: list[str]) -> DataFrame:
     return a.join(F.broadcast(b), on)
 
 
+def heavy_join(left: DataFrame, right: DataFrame, x: str, heavy: DataFrame, p: int, seed: int = 0) -> DataFrame:
+    """Rows of both sides that share a heavy value: each value has its own grid of servers, as large as its part of all
+    results; rows of one side are dealt over rows of the grid, those of the other over its columns."""
+    keys = heavy.select(F.col("value").alias(x))
+    sides = [df.join(F.broadcast(keys), x, "left_semi") for df in (left, right)]
+    many = [df.groupBy(x).agg(F.count(F.lit(1)).alias(n)) for df, n in zip(sides, ("n_left", "n_right"))]
+    groups = many[0].join(many[1], x).withColumn("part", F.col("n_left") * F.col("n_right") / F.sum(F.col("n_left") * F.col("n_right")).over(Window.partitionBy()))
+    size = F.greatest(F.lit(1.0), F.col("part") * p)
+    wide = F.greatest(F.lit(1.0), F.least(size, F.round(F.sqrt(size * F.col("n_left") / F.col("n_right")))))
+    groups = groups.withColumn("_rows", wide.cast("int")).withColumn("_columns", F.greatest(F.lit(1), F.floor(size / wide)).cast("int"))
+    before = Window.orderBy(x).rowsBetween(Window.unboundedPreceding, -1)  # a row for each heavy value
+    groups = groups.withColumn("_base", F.coalesce(F.sum(F.col("_rows") * F.col("_columns")).over(before), F.lit(0)).cast("int")).select(x, "_rows", "_columns", "_base")
+    placed = []
+    for df, own, other, step, copy in ((sides[0], "_rows", "_columns", F.col("_columns"), F.lit(1)), (sides[1], "_columns", "_rows", F.lit(1), F.col("_columns"))):
+        at = F.pmod(F.xxhash64(*df.columns, F.lit(seed)), F.col(own).cast("long")).cast("int")
+        spread = df.join(F.broadcast(groups), x).withColumn("_copy", F.explode(F.sequence(F.lit(0), F.col(other) - 1)))
+        placed.append(place(spread.withColumn(SERVER, F.col("_base") + at * step + F.col("_copy") * copy).select(SERVER, *df.columns), p))
+    return placed[0].join(placed[1], [SERVER, x]).drop(SERVER)
+
+
 def chain_join(q: JoinQuery, inst: Instance, p: int) -> DataFrame:
-    """A chain by the light and the heavy values of each joint: light by hash, heavy by sending the other side's part that a
-    semi-join leaves. (A reconstruction: the steps of the earlier method aren't given.)"""
+    """A chain by the light and the heavy values of each joint: light by hash, heavy by a grid for each value, after a
+    semi-join has left what can meet. (A reconstruction: the steps of the earlier method aren't given.)"""
     m = max(df.count() for df in inst.values())
     out, seen = inst[q.atoms[0].name], set(q.atoms[0].vars)
     for a in q.atoms[1:]:
@@ -68,13 +88,14 @@ def chain_join(q: JoinQuery, inst: Instance, p: int) -> DataFrame:
         light, rest = split_by_heavy(inst[a.name], x, heavy)
         light_left, rest_left = split_by_heavy(out, x, heavy)
         near = skew_semijoin(rest, rest_left.select(x).distinct(), [x])
-        out = light_left.join(light, x).unionByName(rest_left.join(near, x))
+        out = light_left.join(light, x).unionByName(heavy_join(rest_left, near, x, heavy, p))
         seen |= a.set
     return out.select(*q.head)
 
 
 def cycle_join(q: JoinQuery, inst: Instance, p: int) -> DataFrame:
-    """A cycle by the light and the heavy values of one variable: heavy values leave a chain, light ones a plain join.
+    """A cycle by the light and the heavy values of one variable: heavy values leave a chain, light ones a plain join. Atoms
+    are joined around the cycle, so that variable closes it together with another and is never joined alone.
     (A reconstruction, as above.)"""
     m = max(df.count() for df in inst.values())
     x = q.vars[0]
@@ -82,10 +103,19 @@ def cycle_join(q: JoinQuery, inst: Instance, p: int) -> DataFrame:
     parts = []
     for i in (0, 1):
         own = {a.name: split_by_heavy(inst[a.name], x, heavy)[i] if x in a.vars else inst[a.name] for a in q.atoms}
-        parts.append(binary_plan(q, own))
+        parts.append(binary_plan(q, own, _around(q, x)))
     return parts[0].unionByName(parts[1])
 
 
+def _around(q: JoinQuery, x: str) -> list[str]:
+    """The atoms of a cycle in walking order from one on x."""
+    order, at = [q.on(x)[0]], next(v for v in q.on(x)[0].vars if v != x)
+    while len(order) < len(q.atoms):
+        order.append(next(a for a in q.on(at) if a not in order))
+        at = next(v for v in order[-1].vars if v != at)
+    return [a.name for a in order]
+
+
 def residual_by_components(q: JoinQuery, inst: Instance, x: str) -> DataFrame:
     """Without splitting by degree: for every value of x the components of what is left, one after the other, multiplied."""
     rest = residual(q, [x])

@@ -220,3 +220,15 @@ def test_thresholds_that_are_too_low_are_refused(spark, monkeypatch):
     with pytest.raises(ValueError):
         worst_case_join(q, inst, 8, threshold=0)
     engine.release()
+
+
+def test_heavy_values_of_a_chain_have_grids(spark):
+    rng = random.Random(6)
+    left = {(rng.randrange(40), rng.choice([0, 0, 1, 2, 3])) for _ in range(90)}
+    right = {(rng.choice([0, 1, 1, 4]), rng.randrange(50)) for _ in range(90)}
+    heavy = spark.createDataFrame([(0,), (1,), (9,)], "value long")
+    got = baselines.heavy_join(spark.createDataFrame(sorted(left), "a long, x long"), spark.createDataFrame(sorted(right), "x long, b long"), "x", heavy, 16)
+    assert sorted((r.a, r.x, r.b) for r in got.collect()) == sorted((a, x, b) for a, x in left for y, b in right if x == y and x in (0, 1))
+    q = JoinQuery.of("c", "a(w,x), b(x,y), c(y,z)")
+    facts, inst = make(spark, q, 4, n=40, domain=6)
+    assert {tuple(r) for r in baselines.chain_join(q, inst, 16).collect()} == brute(q, facts)
