@@ -12,6 +12,7 @@ whole; repeated rows give repeated results; items repeated under one id count on
 from __future__ import annotations
 
 import re
+import uuid
 from collections import Counter
 from collections.abc import Iterator
 from hashlib import blake2b
@@ -25,8 +26,8 @@ from pyspark.sql import functions as F
 from .common import id_text, small_batches
 
 SHINGLE, THRESHOLD, RADIUS, BITS = 5, 0.8, 20, 64
-#: Items broadcast at once; more are taken in blocks, each with a pass of its own over the documents.
-ITEM_BLOCK = 20_000
+#: Items, and bytes of their texts, broadcast at once; more are taken in blocks, each with a pass of its own over the documents.
+ITEM_BLOCK, ITEM_BYTES = 20_000, 32 << 20
 SCHEMA = "doc_id long, item_id long, first_word long, n_words long, similarity double, hamming int"
 _WORD = re.compile(r"\w+")
 
@@ -169,22 +170,35 @@ class Detector:
 def _item_blocks(benchmark: DataFrame, item_col: str, item_text_col: str) -> Iterator[list[tuple[int, str | None]]]:
     """The items in blocks of about ITEM_BLOCK, which bounds what is broadcast at once."""
     items = benchmark.select(F.col(item_col).cast("long").alias("item_id"), F.col(item_text_col).cast("string").alias("item")).distinct()
-    blocks = max(1, -(-items.count() // ITEM_BLOCK))
+    n, size = items.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.octet_length("item")), F.lit(0))).first()
+    blocks = max(1, -(-n // ITEM_BLOCK), -(-size // ITEM_BYTES))
     for b in range(blocks):
         rows = items.where(F.pmod(F.xxhash64("item_id", "item"), F.lit(blocks)) == b).collect()
         yield sorted(((r[0], r[1]) for r in rows), key=str)
 
 
+_READY: dict[str, Detector] = {}
+
+
+def _ready(shipped, threshold: float, radius: int) -> Detector:
+    """One detector for all tasks of a worker that take the same items."""
+    key, items = shipped.value
+    if key not in _READY:
+        _READY.clear()
+        _READY[key] = Detector(items, threshold, radius)
+    return _READY[key]
+
+
 def contaminated(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, radius: int = RADIUS, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text") -> DataFrame:
     """One row per document and item whose text it holds: the best window, its similarity and its fingerprint's distance."""
     spark = docs.sparkSession
     small_batches(spark)
     source, out = id_text(docs, id_col, text_col), None
     for items in _item_blocks(benchmark, item_col, item_text_col):
-        shipped = spark.sparkContext.broadcast(items)
+        shipped = spark.sparkContext.broadcast((uuid.uuid4().hex, items))
 
         def run(batches: Iterator[pa.RecordBatch], shipped=shipped) -> Iterator[pa.RecordBatch]:
-            detector = Detector(shipped.value, threshold, radius)
+            detector = _ready(shipped, threshold, radius)
             for batch in batches:
                 found = [(key, *hit) for key, text in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist()) for hit in detector.scan(text)]
                 if found:
@@ -201,10 +215,10 @@ def clean(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, r
     spark = docs.sparkSession
     small_batches(spark)
     for items in _item_blocks(benchmark, item_col, item_text_col):
-        shipped = spark.sparkContext.broadcast(items)
+        shipped = spark.sparkContext.broadcast((uuid.uuid4().hex, items))
 
         def run(batches: Iterator[pa.RecordBatch], shipped=shipped) -> Iterator[pa.RecordBatch]:
-            detector = Detector(shipped.value, threshold, radius)
+            detector = _ready(shipped, threshold, radius)
             for batch in batches:
                 yield batch.filter(pa.array([not detector.scan(t) for t in batch.column(text_col).to_pylist()], pa.bool_()))
 
