@@ -3,8 +3,8 @@
 Blocks of a batch are coded side by side, one lane a block: a step of the decoder takes one code from every lane, so the
 sequential bit stream costs one vector step a sample. Frame checksums (CRC-8 of the header, CRC-16 of the frame) and the
 MD5 of the samples are verified. A seek table has every frame, so blocks can be read alone by sample offset.
-A null text counts as empty; payloads of any length go through in byte-bounded groups; equal texts give equal streams;
-an empty table gives no rows.
+A null text counts as empty; null ids pass; payloads of any length go through in byte-bounded groups; rows are independent, so
+repeated rows give repeated results and equal texts equal streams; other columns aren't read; an empty table gives no rows.
 """
 
 from __future__ import annotations

@@ -3,7 +3,10 @@
 A value that passes its check (Luhn, mod 97, ranges, calendar) is permuted among the valid values of its own format, so a
 card stays a card and a date a date, and equal values get equal pseudonyms in every document. With the key the
 permutation can be undone. Digits and letters of identifiers without a check (mail names, secrets) are permuted in place.
-A null text stays null; texts of any length are searched whole; rows are independent; an empty table gives no rows.
+Where values of several kinds overlap, the one that starts first counts, of those the first kind in the order of the pattern;
+a run of 32 to 64 hexadecimal digits counts as a secret by its form alone. A value that fails its check stays as it is.
+A null text stays null, an empty one empty; null ids pass; texts of any length are searched whole; rows are independent, so
+repeated rows give repeated results; other columns aren't read; an empty table gives no rows.
 """
 
 from __future__ import annotations
