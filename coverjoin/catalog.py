@@ -250,7 +250,18 @@ _add("load_run", _on("triangle_heavy", _metered(_whole, lambda m: m.by_round().a
 _add("load_one_round", _on("triangle_heavy", _metered(lambda q, inst, p, meter: hypercube_join(q, inst, p, "optimal", meter=meter), Meter.by_round)))
 _add("load_semijoin_two_rounds", _on("semijoin", _metered(lambda q, inst, p, meter: semijoin.two_way_semijoin(inst["open_order"], inst["order_part"], inst["small_part"], "o", "p", p, meter=meter), Meter.by_round)))
 _add("load_semijoin_one_round", _on("semijoin", _metered(lambda q, inst, p, meter: hypercube_join(q, inst, p, "optimal", meter=meter), Meter.by_round)))
-_add("replication", _on("triangle", lambda q, inst, p: _metered(_grid, lambda m: measures.replication(m, sum(stats.sizes(q, inst).values())))(q, inst, p)))
+
+
+def _replication_sql() -> str:
+    """Each tuple goes to as many servers as the shares of the variables that it lacks make."""
+    q, p = workload("triangle")
+    shares = shares_for(q, p, "half")
+    sizes = {a.name: f"(SELECT count(*) FROM ({relation_sql(a.table)}))" for a in q.atoms}
+    sent = " + ".join(f"{sizes[a.name]} * {math.prod(n for x, n in shares.items() if x not in a.vars)}" for a in q.atoms)
+    return f"SELECT CAST({sent} AS BIGINT) AS sent, CAST({sent} AS DOUBLE) / ({' + '.join(sizes.values())}) AS copies"
+
+
+_add("replication", _on("triangle", lambda q, inst, p: _metered(_grid, lambda m: measures.replication(m, sum(stats.sizes(q, inst).values())))(q, inst, p)), _replication_sql())
 _add("servers_used", _on("triangle_heavy", _metered(_whole, measures.servers_used)))
 
 
