@@ -107,6 +107,22 @@ def test_external_memory_is_checked(spark):
     assert fits.blocks >= 2 * -(-fits.most // 10)
 
 
+def test_external_memory_takes_as_many_jobs_for_any_number_of_servers(spark):
+    from coverjoin import catalog
+    from coverjoin.functions import measures
+
+    q, _ = catalog.workload("triangle")
+    inst, jobs = catalog.load(spark, SF, q), []
+    want = sorted(map(tuple, catalog.baselines.binary_plan(q, inst).collect()))
+    for w in (2000, 100):
+        spark.sparkContext.setJobGroup(f"external {w}", "")
+        out, moved = measures.simulate_external(q, inst, w, 10)
+        jobs.append((moved.first().servers, len(spark.sparkContext.statusTracker().getJobIdsForGroup(f"external {w}"))))
+        assert sorted(map(tuple, out.collect())) == want
+    spark.sparkContext._jsc.clearJobGroup()
+    assert jobs[1][0] > 10 * jobs[0][0] and jobs[1][1] < jobs[0][1] + 8
+
+
 def test_load_against_bounds(spark):
     rows = {r.query: r for r in entry.queries()["load_vs_bound"](spark, SF).collect()}
     assert all(r.load >= r.join_load >= 1 and r.rounds >= 2 and r.lower_bound <= r.predicted for r in rows.values())
