@@ -4,6 +4,7 @@ import duckdb
 import pytest
 
 import __spark_entry__ as entry
+from coverjoin import catalog
 
 SF = "/root/testdata/sf0.001"
 SOME = ["wcj_triangle", "wcj_star3", "case_partnered", "case_packing_cycles", "case_slack_leaf_heavy", "group_alloc_weighted", "heavy_counts", "skew_free_report", "hc_opt_ternary_pair", "multiway_triangle", "config_union", "self_join_triangle", "semijoin_skew", "heavy_values_sketch", "light_heavy_split", "norm_repeated_var", "join_asof", "sql_atoms", "worst_case_triangle", "udtf_grid_cells", "heavy_sketch", "extmem_triangle", "sink_bucketed", "wcj_vector_triangle", "join_range", "stream_delta_join", "fn_array"]
@@ -123,6 +124,16 @@ def test_external_memory_takes_as_many_jobs_for_any_number_of_servers(spark):
     assert jobs[1][0] > 10 * jobs[0][0] and jobs[1][1] < jobs[0][1] + 8
 
 
+def test_plans_and_covers_are_of_the_stored_tables(spark, duck):
+    facts = {n: max(duck.execute(f"SELECT count(*) FROM ({catalog.relation_sql(a.table)})").fetchone()[0] for a in catalog.workload(n)[0].atoms) for n in ("triangle", "guarded", "ternary_pair", "doc_chain", "hub_triangle")}
+    covers = {r.query: r for r in entry.queries()["cover_numbers"](spark, SF).collect()}
+    assert {n: covers[n].facts for n in facts} == facts and set(covers) == set(catalog.SHAPES)
+    want = duck.execute(f"SELECT count(*) FROM ({entry.oracle_sql()['wcj_triangle']})").fetchone()[0]
+    assert facts["triangle"] <= covers["triangle"].bound and want <= covers["triangle"].bound
+    plans = entry.queries()["plan_table"](spark, SF).where("query = 'triangle'").collect()
+    assert plans and all(abs(r.predicted - facts["triangle"] / 64**r.exponent) < 1e-6 for r in plans)
+
+
 def test_load_against_bounds(spark):
     rows = {r.query: r for r in entry.queries()["load_vs_bound"](spark, SF).collect()}
     assert all(r.load >= r.join_load >= 1 and r.rounds >= 2 and r.lower_bound <= r.predicted for r in rows.values())
