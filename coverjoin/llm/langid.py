@@ -15,8 +15,10 @@ parsed whole; rows are independent; without labelled text every document is ``un
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from bisect import bisect_left
+from collections.abc import Iterable, Iterator
 from functools import lru_cache
+from itertools import accumulate, chain
 from math import log2
 
 import numpy as np
@@ -32,6 +34,8 @@ SAMPLE_BYTES = 60_000
 SEGMENT = 2048
 #: Bytes of texts that are parsed in step.
 CHUNK_BYTES = 2 << 20
+#: Labelled lines that are parsed in step.
+CLEANED = 200
 UNKNOWN = "und"
 SCHEMA = "doc_id long, lang_pred string, score double, phrases_per_letter double"
 
@@ -86,25 +90,32 @@ class ArcTable:
     """The arcs of several automata in three arrays: the arc of a state for a byte lies at the state's base plus the byte,
     where ``of`` names the state. Bases are dealt so that no two arcs meet."""
 
-    def __init__(self, automata: list[SuffixAutomaton]):
-        sizes = [len(a.arcs) for a in automata]
-        self.roots = np.cumsum([0, *sizes[:-1]]).astype(np.int32) if sizes else np.zeros(0, dtype=np.int32)
-        n_arcs = sum(len(arcs) for a in automata for arcs in a.arcs)
-        room = n_arcs * 2 + 1024
-        self.base = np.zeros(sum(sizes), dtype=np.int32)
+    def __init__(self, automata: Iterable[SuffixAutomaton]):
+        sizes, roots, arcs_of = [], [], []
+        for a in automata:  # each goes once its arcs are in arrays: its dictionaries take far more
+            roots.append(sum(sizes))
+            sizes.append(len(a.arcs))
+            counts = np.fromiter(map(len, a.arcs), dtype=np.int32, count=len(a.arcs))
+            n = int(counts.sum())
+            taken = np.fromiter(chain.from_iterable(a.arcs), dtype=np.uint8, count=n)
+            arcs_of.append((counts, taken, np.fromiter(chain.from_iterable(map(dict.values, a.arcs)), dtype=np.int32, count=n) + roots[-1]))
+            del a
+        self.roots = np.array(roots, dtype=np.int32)
+        counts, taken, to = (np.concatenate(x) if arcs_of else np.zeros(0, dtype=np.int32) for x in (zip(*arcs_of) if arcs_of else ((),) * 3))
+        del arcs_of
+        begin = np.cumsum(counts) - counts
+        room = len(to) * 2 + 1024
+        self.base = np.zeros(len(counts), dtype=np.int32)
         self.of = np.full(room, -1, dtype=np.int32)
         self.to = np.zeros(room, dtype=np.int32)
         free, at, count = np.ones(room, dtype=bool), 0, 0
-        several, single = [], []
-        for root, a in zip(self.roots.tolist(), automata):
-            for s, arcs in enumerate(a.arcs):
-                if arcs:
-                    (several if len(arcs) > 1 else single).append((root + s, root, arcs))
-        several.sort(key=lambda x: -len(x[2]))
-        for state, root, arcs in several:
-            need = np.fromiter(arcs, dtype=np.int64, count=len(arcs))
-            if len(arcs) != count:  # states of as many arcs go on where the last one found room
-                at, count = 0, len(arcs)
+        several = np.flatnonzero(counts > 1)
+        several = several[np.argsort(-counts[several], kind="stable")]
+        for state in several.tolist():
+            own = slice(begin[state], begin[state] + counts[state])
+            need = taken[own].astype(np.int64)
+            if len(need) != count:  # states of as many arcs go on where the last one found room
+                at, count = 0, len(need)
             while True:  # a window of bases at a time, the first where all arcs find room
                 end = min(at + 512, len(free) - 256)
                 if end <= at:
@@ -117,18 +128,15 @@ class ArcTable:
                     at += int(np.argmax(fits))
                     break
                 at = end
-            self._put(state, root, at, need, arcs, free)
-        spare = iter(np.flatnonzero(free[256:]) + 256)
-        for state, root, arcs in single:
-            (c,) = arcs
-            self._put(state, root, int(next(spare)) - c, np.array([c]), arcs, free)
-
-    def _put(self, state: int, root: int, base: int, need: np.ndarray, arcs: dict[int, int], free: np.ndarray) -> None:
-        self.base[state] = base
-        at = base + need
-        free[at] = False
-        self.of[at] = state
-        self.to[at] = [root + x for x in arcs.values()]
+            self.base[state] = at
+            free[at + need] = False
+            self.of[at + need] = state
+            self.to[at + need] = to[own]
+        single = np.flatnonzero(counts == 1)
+        spare = np.flatnonzero(free[256:])[: len(single)] + 256
+        self.base[single] = spare - taken[begin[single]]
+        self.of[spare] = single
+        self.to[spare] = to[begin[single]]
 
     def from_roots(self) -> np.ndarray:
         """The state after one byte, by automaton and byte; -1 for a byte never seen."""
@@ -200,16 +208,22 @@ class CrossParser:
             kept = {}
             for k, texts in samples.items():
                 lines = list(dict.fromkeys(line for t in texts for line in t.split("\n")))
-                kept[k] = [line for line, made in zip(lines, self.predict_all(lines)) if made[0] == k] or texts
+                made = chain.from_iterable(self.predict_all(lines[i : i + CLEANED]) for i in range(0, len(lines), CLEANED))
+                kept[k] = [line for line, of in zip(lines, made) if of[0] == k] or texts
             self._learn(kept)
 
     def _learn(self, samples: dict[str, list[str]]) -> None:
         texts = []
         for k in self.languages:
-            lines = dict.fromkeys(line for t in samples[k] for line in t.split("\n"))
-            texts.append(running([" ".join(lines)])[0][:SAMPLE_BYTES].tobytes())
+            lines = list(dict.fromkeys(line for t in samples[k] for line in t.split("\n")))
+            ends = list(accumulate(len(line) + 1 for line in lines))
+            n, text = 0, b""
+            while n < len(lines) and len(text) < SAMPLE_BYTES:  # twice as much of the lines, until that is enough
+                n = max(n + 1, bisect_left(ends, 2 * max(SAMPLE_BYTES, ends[n - 1] if n else 0)))
+                text = running([" ".join(lines[:n])])[0][:SAMPLE_BYTES].tobytes()
+            texts.append(text)
         self.weights = np.array([log2(2 + len(t)) for t in texts])
-        self.parsers = Parsers(ArcTable([SuffixAutomaton(t) for t in texts]))
+        self.parsers = Parsers(ArcTable(map(SuffixAutomaton, texts)))
 
     def predict_all(self, texts: list[str | None]) -> list[tuple[str, float, float | None]]:
         """For each text its language, score (how far ahead of the next, 0 to 1) and phrases a letter."""

@@ -2,6 +2,7 @@
 
 import random
 import struct
+import tracemalloc
 from collections import Counter
 
 import numpy as np
@@ -83,6 +84,24 @@ def test_language_phrases_in_step():
     assert got.tolist() == [[a.phrases(t) for t in texts] for a in automata]
 
 
+def test_driver_holds_one_automaton_at_a_time(monkeypatch):
+    """The peak of learning 8 languages stays under what the automata of all of them would take together."""
+    monkeypatch.setattr(langid, "SAMPLE_BYTES", 6000)
+    rng = random.Random(21)
+    words = lambda: [" ".join("".join(rng.choices("abcdefghij", k=rng.randint(2, 9))) for _ in range(10)) for _ in range(400)]
+    samples = {f"l{i}": words() for i in range(8)}
+    langid._letters()
+    tracemalloc.start()
+    automaton = langid.SuffixAutomaton(langid.running([" ".join(samples["l0"])])[0][:6000].tobytes())
+    one = tracemalloc.get_traced_memory()[0]
+    del automaton
+    tracemalloc.reset_peak()
+    langid.CrossParser(samples)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert one > 1 << 20 and peak < 5 * one
+
+
 @settings(max_examples=200, deadline=None)
 @given(st.lists(st.text(alphabet="abÀß İσ1.\n\0中é́", max_size=12) | st.none(), max_size=6))
 def test_running_text(texts):
