@@ -124,6 +124,25 @@ def test_external_memory_takes_as_many_jobs_for_any_number_of_servers(spark):
     assert jobs[1][0] > 10 * jobs[0][0] and jobs[1][1] < jobs[0][1] + 8
 
 
+def test_external_memory_takes_servers_for_the_sizes_there_are(spark):
+    from math import prod
+
+    from coverjoin import catalog
+    from coverjoin.functions import measures
+
+    q, _ = catalog.workload("triangle")
+    size = {"cust_nation": 15_000, "supp_nation": 1_000, "cust_supp": 598_000}
+    shares = measures.external_shares(q, size, 6000)
+    assert sum(size[a.name] / prod(shares[v] for v in a.vars) for a in q.atoms) <= 6000
+    assert sum(size[a.name] * prod(shares[v] for v in q.vars if v not in a.vars) for a in q.atoms) < 2 * sum(size.values())
+    alike = measures.external_shares(q, dict.fromkeys(size, 598_000), 6000)
+    assert prod(alike.values()) <= measures.io_cost(q, 598_000, 6000, 1)["servers"]
+    inst = catalog.load(spark, SF, q)
+    most = sum(catalog.stats.sizes(q, inst).values())
+    blocks = measures.simulate_external(q, inst, most // 10, 1)[1].first().blocks
+    assert blocks < 3 * most  # equal shares would store two and more copies of each tuple, and read them
+
+
 def test_plans_and_covers_are_of_the_stored_tables(spark, duck):
     facts = {n: max(duck.execute(f"SELECT count(*) FROM ({catalog.relation_sql(a.table)})").fetchone()[0] for a in catalog.workload(n)[0].atoms) for n in ("triangle", "guarded", "ternary_pair", "doc_chain", "hub_triangle")}
     covers = {r.query: r for r in entry.queries()["cover_numbers"](spark, SF).collect()}
